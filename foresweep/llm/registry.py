@@ -2,16 +2,17 @@
 
 from __future__ import annotations
 
-from . import piece_codec, warc_index
+from . import phrase_index, piece_codec, warc_index
 
 
 def queries() -> dict:
     return {
         "op1_piece_codec": piece_codec.op1_piece_codec,
+        "op5_decontaminate": phrase_index.op5_decontaminate,
         "op7_token_counts": piece_codec.op7_token_counts,
         "op10_warc_index": warc_index.op10_warc_index,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op10_warc_index": warc_index.OP10_SQL}
+    return {"op5_decontaminate": phrase_index.OP5_SQL, "op10_warc_index": warc_index.OP10_SQL}

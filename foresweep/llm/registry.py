@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import phrase_index, piece_codec, warc_index
+from . import ngram_join, phrase_index, piece_codec, warc_index
 
 
 def queries() -> dict:
@@ -10,9 +10,10 @@ def queries() -> dict:
         "op1_piece_codec": piece_codec.op1_piece_codec,
         "op5_decontaminate": phrase_index.op5_decontaminate,
         "op7_token_counts": piece_codec.op7_token_counts,
+        "op8_ngram_join": ngram_join.op8_ngram_join,
         "op10_warc_index": warc_index.op10_warc_index,
     }
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_decontaminate": phrase_index.OP5_SQL, "op10_warc_index": warc_index.OP10_SQL}
+    return {"op5_decontaminate": phrase_index.OP5_SQL, "op8_ngram_join": ngram_join.OP8_SQL, "op10_warc_index": warc_index.OP10_SQL}

@@ -106,7 +106,7 @@ def build(model: Model, bare: bool = False):
             pairs = [(p[:i], p[i:]) for i in range(1, len(p)) if p[:i] in score and p[i:] in score]
             merges += [(-s, vocab[p], vocab[a], vocab[b], a, b) for a, b in pairs]
         merges.sort()
-        core = models.BPE(vocab, [(a, b) for *_, a, b in merges], unk_token=model.pieces[model.unk_id][0], fuse_unk=True, byte_fallback=model.byte_fallback, cache_capacity=100_000)
+        core = models.BPE(vocab, [(a, b) for *_, a, b in merges], unk_token=model.pieces[model.unk_id][0], fuse_unk=True, byte_fallback=model.byte_fallback, cache_capacity=10_000)
     else:
         core = models.Unigram([(p, s) for p, s, _ in model.pieces], model.unk_id, model.byte_fallback)
     tok = Tokenizer(core)
@@ -134,12 +134,14 @@ def build(model: Model, bare: bool = False):
 class Codec:
     """Encodes and decodes with a worker's cache of parts, whose size is bounded."""
 
-    MOST, LONGEST = 300_000, 64
+    MOST, LONGEST = 200_000, 64
 
-    def __init__(self, path: str, threads: bool = True):
+    def __init__(self, path: str, threads: int = 2):
         import os
 
-        os.environ.setdefault("TOKENIZERS_PARALLELISM", "true" if threads else "false")
+        # each thread of the library keeps its own memory, so as many as a task has use for
+        os.environ.setdefault("RAYON_NUM_THREADS", str(threads))
+        os.environ.setdefault("TOKENIZERS_PARALLELISM", "true" if threads > 1 else "false")
         with open(path, "rb") as f:
             self.model = Model(f.read())
         self.tok = build(self.model)
@@ -169,8 +171,8 @@ class Codec:
             self.cache.clear()
         new = [p for p in parts if p not in self.cache]
         extra = {}
-        for at in range(0, len(new), 20_000):
-            some = new[at : at + 20_000]
+        for at in range(0, len(new), 8_000):
+            some = new[at : at + 8_000]
             for p, ids in zip(some, self._encode_parts(some)):
                 (self.cache if len(p) <= self.LONGEST else extra)[p] = keep(ids)
         return extra
@@ -289,8 +291,8 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 4096, table_size: int
                     second = dict(first)
                 misses = list(set(chain.from_iterable(cuts)).difference(second))
                 spare = {}
-                for at in range(0, len(misses), 20_000):
-                    some = misses[at : at + 20_000]
+                for at in range(0, len(misses), 8_000):
+                    some = misses[at : at + 8_000]
                     for p, ids in zip(some, c._encode_parts(some)):
                         (second if len(p) <= Codec.LONGEST else spare)[p] = len(ids)
                 get = second.__getitem__ if not spare else lambda p, s=second, e=spare: s[p] if p in s else e[p]

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from . import ngram_join, phrase_index, piece_codec, warc_index
+from . import hmm_score, ngram_join, phrase_index, piece_codec, warc_index
 
 
 def queries() -> dict:
     return {
         "op1_piece_codec": piece_codec.op1_piece_codec,
+        "op2_hmm_score": hmm_score.op2_hmm_score,
         "op5_decontaminate": phrase_index.op5_decontaminate,
         "op7_token_counts": piece_codec.op7_token_counts,
         "op8_ngram_join": ngram_join.op8_ngram_join,

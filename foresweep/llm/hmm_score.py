@@ -33,7 +33,7 @@ from pyspark.sql import functions as F
 
 from . import common
 
-CLASSES, TABLE, OWN, STRETCH = 4096, 1 << 18, 1 << 15, 64
+CLASSES, TABLE, OWN, STRETCH = 4096, 1 << 17, 1 << 15, 64
 END = OWN + CLASSES
 SYMBOLS = END + 1
 
@@ -69,6 +69,21 @@ def word_counts(docs: DataFrame, held_out) -> DataFrame:
     return docs.mapInArrow(run, "word binary, cls int, n long").groupBy("word").agg(F.first("cls").alias("cls"), F.sum("n").alias("n"))
 
 
+def most_frequent(counts: DataFrame, most: int) -> list[tuple[bytes, int]]:
+    """At most `most` words: those whose counts are in the highest sixteenths of an octave that fit."""
+    level = F.floor(F.log2("n") * 16).cast("int")
+    sizes = sorted(((r.level, r.k) for r in counts.groupBy(level.alias("level")).agg(F.count("*").alias("k")).collect()), reverse=True)
+    least, k = None, 0
+    for at, n in sizes:
+        if k + n > most:
+            break
+        least, k = at, k + n
+    if least is None:
+        return []
+    found = counts.where(level >= least).select("word", "n").toArrow()
+    return sorted(zip(found.column("word").to_pylist(), found.column("n").to_pylist()), key=lambda x: (-x[1], x[0]))
+
+
 class Lexicon:
     """What every task needs to turn words into symbols; of bounded size."""
 
@@ -273,8 +288,7 @@ def score(docs: DataFrame, states: int = 8, iterations: int = 4, mod: int = 5, o
     n_train = docs.select("doc_id").agg(ends.alias("n")).first().n
     counts = common.saved(word_counts(docs, held), "word_counts")
     total = counts.agg(F.count("*").alias("v"), F.coalesce(F.sum("n"), F.lit(0)).alias("n")).first()
-    # at most TABLE rows and CLASSES rows come to the driver
-    top = [(bytes(r.word), r.n) for r in counts.orderBy(F.desc("n"), "word").limit(TABLE).select("word", "n").collect()]
+    top = most_frequent(counts, TABLE)
     class_n, class_once = np.zeros(CLASSES), np.zeros(CLASSES)
     for r in counts.groupBy("cls").agg(F.sum("n").alias("n"), F.count_if(F.col("n") == 1).alias("once")).collect():
         class_n[r.cls], class_once[r.cls] = r.n, r.once

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import hmm_score, ngram_join, phrase_index, piece_codec, warc_index
+from . import forest_dedup, hmm_score, ngram_join, phrase_index, piece_codec, warc_index
 
 
 def queries() -> dict:
     return {
         "op1_piece_codec": piece_codec.op1_piece_codec,
         "op2_hmm_score": hmm_score.op2_hmm_score,
+        "op3_forest_dedup": forest_dedup.op3_forest_dedup,
         "op5_decontaminate": phrase_index.op5_decontaminate,
         "op7_token_counts": piece_codec.op7_token_counts,
         "op8_ngram_join": ngram_join.op8_ngram_join,
@@ -17,4 +18,4 @@ def queries() -> dict:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op5_decontaminate": phrase_index.OP5_SQL, "op8_ngram_join": ngram_join.OP8_SQL, "op10_warc_index": warc_index.OP10_SQL}
+    return {"op3_forest_dedup": forest_dedup.OP3_SQL, "op5_decontaminate": phrase_index.OP5_SQL, "op8_ngram_join": ngram_join.OP8_SQL, "op10_warc_index": warc_index.OP10_SQL}

@@ -164,6 +164,23 @@ class Bloom:
         return ok
 
 
+def entries(reps: DataFrame, bits: np.ndarray) -> DataFrame:
+    """(gram, rep, n, pos) of the prefixes, without most of the grams that a Bloom filter of the shared ones lacks."""
+    sent = reps.sparkSession.sparkContext.broadcast(bits)
+
+    def run(batches):
+        for b in common.slices(batches, 2048):
+            lists = b.column(2)
+            flat, sizes = lists.flatten().to_numpy(zero_copy_only=False), np.diff(lists.offsets.to_numpy())
+            row = np.repeat(np.arange(len(sizes)), sizes)
+            pos = np.arange(len(flat)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+            hit = np.flatnonzero(Bloom.test(sent.value, flat))
+            at = pa.array(row[hit])
+            yield pa.RecordBatch.from_arrays([pa.array(flat[hit]), b.column(0).take(at), b.column(1).take(at), pa.array(pos[hit], pa.int32())], ["gram", "rep", "n", "pos"])
+
+    return reps.select("rep", "n", "prefix").mapInArrow(run, "gram long, rep long, n long, pos int")
+
+
 def reaches(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     """Whether the sets' Jaccard similarity is percent or more. The suffix filter bounds the overlap by
     that of the counts in equal parts of the hash range, before the sets are intersected."""
@@ -180,10 +197,15 @@ def reaches(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
     return int((both[1:] == both[:-1]).sum()) >= need
 
 
-def verified(pairs: DataFrame, docs: DataFrame, n: int, percent: int) -> DataFrame:
-    """Those of pairs(a, b) whose whole sets reach the threshold, written to the shared folder."""
+def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, n: int, percent: int) -> DataFrame:
+    """Those of pairs(a, b) whose whole sets reach the threshold, written to the shared folder.
+
+    First the whole prefixes are compared: what two sets share outside both prefixes lies behind the
+    prefix of one of them, so the overlap is at most that of the prefixes plus the longer rest."""
     spark = docs.sparkSession
-    pairs = common.saved(pairs, "candidates")
+    left, right = (reps.select(F.col("rep").alias(k), F.col("n").alias(f"n_{k}"), F.col("prefix").alias(f"p_{k}")) for k in "ab")
+    most = F.size(F.array_intersect("p_a", "p_b")) + F.greatest(F.col("n_a") - F.size("p_a"), F.col("n_b") - F.size("p_b"))
+    pairs = common.saved(pairs.join(left, "a").join(right, "b").where((100 + percent) * most >= percent * (F.col("n_a") + F.col("n_b"))).select("a", "b").distinct(), "candidates")
     ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
     bits = spark.sparkContext.broadcast(Bloom.of(ids))
 
@@ -224,16 +246,16 @@ def join(docs: DataFrame, n: int = 3, percent: int = 90, all_links: bool = False
     members = rows.select("doc_id", "n_shingles", "digest")
     classes = common.saved(rows.where("digest is not null").groupBy("digest").agg(F.min("doc_id").alias("rep")), "classes")
     # one row per class: its representative's prefix (rows that repeat an id and a set are alike)
-    reps = rows.join(classes.where("rep is not null").withColumnRenamed("digest", "own"), (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("own"))).select("rep", F.col("n_shingles").alias("n"), "prefix")
-    posts = reps.select("rep", "n", F.posexplode("prefix").alias("pos", "gram"))
-    shared = posts.groupBy("gram").agg(F.count("*").alias("c")).where("c > 1").select("gram")
-    met = common.saved(posts.join(shared, "gram"), "shared_grams")
+    own = classes.where("rep is not null").withColumnRenamed("digest", "own")
+    reps = common.saved(rows.join(own, (F.col("doc_id") == F.col("rep")) & (F.col("digest") == F.col("own"))).select("rep", F.col("n_shingles").alias("n"), "prefix"), "representatives")
+    shared = common.saved(reps.select(F.explode("prefix").alias("gram")).groupBy("gram").agg(F.count("*").alias("c")).where("c > 1").select("gram"), "grams_met")
+    met = common.saved(entries(reps, Bloom.of(shared)).join(shared, "gram"), "shared_grams")
     links = None
     if not all_links:
         lead = met.groupBy("gram").agg(F.min(F.struct("pos", "n", "rep")).alias("f")).select("gram", "f.pos", "f.n", "f.rep")
         star = met.alias("x").join(lead.alias("y"), "gram").where((F.col("x.rep") != F.col("y.rep")) & _passes("x", "y", percent))
         star = star.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct()
-        links = verified(star, docs, n, percent)
+        links = verified(star, docs, reps, n, percent)
         known = common.saved(common.components(links), "first_components")
         tagged = met.join(known, met.rep == known.node, "left").select("gram", "rep", "n", "pos", F.coalesce("component_id", "rep").alias("comp"))
         mixed = tagged.groupBy("gram").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("gram")
@@ -244,9 +266,9 @@ def join(docs: DataFrame, n: int = 3, percent: int = 90, all_links: bool = False
     cross = x.join(y, (F.col("x.gram") == F.col("y.gram")) & (F.col("x.comp") < F.col("y.comp")) & _passes("x", "y", percent))
     cross = cross.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b")).distinct()
     if links is None:
-        return members, classes, verified(cross, docs, n, percent)
-    more = verified(cross.join(links, ["a", "b"], "left_anti"), docs, n, percent)
-    common.dropped(tagged, met, known)
+        return members, classes, verified(cross, docs, reps, n, percent)
+    more = verified(cross.join(links, ["a", "b"], "left_anti"), docs, reps, n, percent)
+    common.dropped(tagged, met, known, shared, reps)
     return members, classes, links.union(more)
 
 

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import forest_dedup, hmm_score, ngram_join, phrase_index, piece_codec, warc_index
+from . import forest_dedup, hmm_score, ngram_join, phrase_index, piece_codec, toxicity, warc_index
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op2_hmm_score": hmm_score.op2_hmm_score,
         "op3_forest_dedup": forest_dedup.op3_forest_dedup,
         "op5_decontaminate": phrase_index.op5_decontaminate,
+        "op6_compression_toxicity": toxicity.op6_compression_toxicity,
         "op7_token_counts": piece_codec.op7_token_counts,
         "op8_ngram_join": ngram_join.op8_ngram_join,
         "op10_warc_index": warc_index.op10_warc_index,

@@ -256,7 +256,8 @@ def read(archive: Archive, keys: DataFrame, key_col: str = "url_key", with_paylo
             for at in range(0, len(hits), 512):
                 yield fetch(hits[at : at + 512], get)
 
-    return wanted.mapInArrow(locate, "block int, url_key string").repartition("block").sortWithinPartitions("block", "url_key").mapInArrow(load, RECORD)
+    parts = max(1, min(len(blocks), int(spark.conf.get("spark.sql.shuffle.partitions"))))
+    return wanted.mapInArrow(locate, "block int, url_key string").repartition(parts, "block").sortWithinPartitions("block", "url_key").mapInArrow(load, RECORD)
 
 
 def _lines(path: str):

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import forest_dedup, hmm_score, ngram_join, phrase_index, piece_codec, toxicity, warc_index
+from . import forest_dedup, hmm_score, line_chunks, ngram_join, phrase_index, piece_codec, toxicity, warc_index
 
 
 def queries() -> dict:
@@ -10,6 +10,7 @@ def queries() -> dict:
         "op1_piece_codec": piece_codec.op1_piece_codec,
         "op2_hmm_score": hmm_score.op2_hmm_score,
         "op3_forest_dedup": forest_dedup.op3_forest_dedup,
+        "op4_line_chunks": line_chunks.op4_line_chunks,
         "op5_decontaminate": phrase_index.op5_decontaminate,
         "op6_compression_toxicity": toxicity.op6_compression_toxicity,
         "op7_token_counts": piece_codec.op7_token_counts,

@@ -4,8 +4,8 @@ Training, on the labelled rows of the training part (at most `per_class` of each
 by a hash of the id; the one bounded sample here):
 - the ordinary dictionary is trained by zstandard on windows of ordinary texts;
 - toxic texts are mostly ordinary words, so the toxic dictionary has the same content and, before it,
-  the passages that set toxic texts apart: runs of five-byte substrings that are far more frequent in
-  toxic than in ordinary training texts;
+  the word beginnings that set toxic texts apart, because they are in far more toxic than ordinary
+  training texts, the strongest last;
 - each text is cut into windows of words, each window is compressed with either dictionary, and the
   lengths saved by the toxic one are summed up by their largest values and the numbers of windows
   beyond thresholds. A logistic calibration turns these into a score from 0 to 1.
@@ -29,7 +29,7 @@ from pyspark.sql import functions as F
 
 from . import common
 
-WORDS, GRAM, BASE, MARKED = 16, 5, 6000, 900
+WORDS, BASE, MARKED = 8, 6000, 500
 #: Lower-cases A-Z and blanks out every other ASCII character but letters.
 LETTERS = bytes(c + 32 if 65 <= c <= 90 else c if c >= 128 or 97 <= c <= 122 else 32 for c in range(256))
 
@@ -56,15 +56,18 @@ def _pair(ordinary: bytes, toxic: bytes):
 
 
 def features(saved: np.ndarray) -> list[float]:
-    s = np.sort(saved)[::-1][:3]
-    s = np.concatenate([s, np.zeros(3 - len(s))])
-    over = [int((saved >= t).sum()) for t in (3, 4, 5)]
-    return [*s, *np.log1p(over), over[0] / max(1, len(saved)), np.log(max(1, len(saved)))]
+    """The largest savings, and the numbers and shares of windows that reach thresholds."""
+    s, n = np.sort(saved)[::-1][:4], max(1, len(saved))
+    over = [int((saved >= t).sum()) for t in (2, 3, 4, 5)]
+    return [*s, *[0] * (4 - len(s)), *np.log1p(over), *np.sqrt(np.array(over) / n), saved.sum() / n, np.log(n)]
+
+
+FEATURES = len(features(np.zeros(0)))
 
 
 @dataclass
 class Classifier:
-    """Bounded: two dictionaries of at most BASE + MARKED bytes and nine numbers."""
+    """Bounded: two dictionaries of at most BASE + MARKED bytes and some forty numbers."""
 
     ordinary: bytes
     toxic: bytes
@@ -84,48 +87,43 @@ class Classifier:
         return 1 / (1 + np.exp(-(self.weights[0] + x @ self.weights[1:])))
 
 
-def distinctive(toxic: list[bytes], ordinary: list[bytes], least: int = 8, ratio: float = 60) -> bytes:
-    """Passages of toxic texts that are made of substrings which hardly occur in ordinary ones."""
+def distinctive(toxic: list[bytes], ordinary: list[bytes], least: int = 8, ratio: float = 10, lengths=range(5, 11)) -> bytes:
+    """Beginnings of words, with the blank before them, that toxic texts have `ratio` times as often as ordinary ones."""
 
-    def grams(texts):
+    def beginnings(texts):
         c: Counter = Counter()
         for t in texts:
-            c.update({w[j : j + GRAM] for w in (b" " + u for u in set(units(t))) for j in range(len(w) - GRAM + 1)})
+            c.update({w[:k] for w in (b" " + u for u in set(units(t))) for k in lengths if len(w) >= k})
         return c
 
-    a, b = grams(toxic), grams(ordinary)
-    least = min(least, max(2, len(toxic) // 40))
-    marked = {g for g, n in a.items() if n >= least and n / max(1, len(toxic)) >= ratio * (b[g] + 0.5) / max(1, len(ordinary))}
-    runs: Counter = Counter()
+    a, b = beginnings(toxic), beginnings(ordinary)
+    least = min(least, max(3, len(toxic) // 40))
+    rate = {g: n / max(1, len(toxic)) * max(1, len(ordinary)) / (b[g] + 0.5) for g, n in a.items() if n >= least}
+    marked: Counter = Counter()
     for t in toxic:
-        for u in units(t):
-            w, start, end = b" " + u, None, 0
-            for j in range(len(w) - GRAM + 1):
-                if w[j : j + GRAM] in marked:
-                    if start is not None and j > end:
-                        runs[w[start:end]] += 1
-                        start = None
-                    start, end = j if start is None else start, j + GRAM
-            if start is not None:
-                runs[w[start:end]] += 1
+        for w in (b" " + u for u in set(units(t))):
+            some = [w[:k] for k in lengths if len(w) >= k and rate.get(w[:k], 0) >= ratio]
+            if some:  # pure and long: each more byte weighs as 15 percent of the rate
+                marked[max(some, key=lambda g: (min(rate[g], 60) * 1.15 ** len(g), g))] += 1
     out: list[bytes] = []
-    for r, n in sorted(runs.items(), key=lambda x: (-x[1], x[0])):
-        if n < least or sum(map(len, out)) + len(r) > MARKED:
+    for g in sorted(marked, key=lambda g: (-marked[g] * np.log(min(rate[g], 200)), g)):
+        if marked[g] < least or sum(map(len, out)) + len(g) > MARKED:
             break
-        if len(r) <= 14 and not any(r in o for o in out):
-            out.append(r)
+        if not any(g in o for o in out):
+            out.append(g)
     return b"".join(out[::-1])
 
 
 def fit(toxic: list[bytes], ordinary: list[bytes]) -> Classifier:
+    toxic, ordinary = list(dict.fromkeys(toxic)), list(dict.fromkeys(ordinary))  # copies count once
     pool = [w for t in ordinary for w in windows(t)][:60_000]
     try:
         base = zstandard.train_dictionary(8192, pool, k=64, d=6, level=1).as_bytes()[-BASE:]
     except zstandard.ZstdError:  # too little text to train on: it is the dictionary itself
         base = b"".join(pool)[-BASE:] or b" the and of"
     base = base.rjust(16, b" ")
-    model = Classifier(base, distinctive(toxic, ordinary) + base, np.zeros(8), np.ones(8), np.r_[-1.0, np.zeros(8)])
-    x = np.array([features(model.saved(t)) for t in [*toxic, *ordinary]], float).reshape(-1, 8)
+    model = Classifier(base, distinctive(toxic, ordinary) + base, np.zeros(FEATURES), np.ones(FEATURES), np.r_[-1.0, np.zeros(FEATURES)])
+    x = np.array([features(model.saved(t)) for t in [*toxic, *ordinary]], float).reshape(-1, FEATURES)
     y = np.r_[np.ones(len(toxic)), np.zeros(len(ordinary))]
     if not len(toxic) or not len(ordinary):
         model.weights[0] = 3.0 if len(toxic) else -3.0
@@ -135,7 +133,7 @@ def fit(toxic: list[bytes], ordinary: list[bytes]) -> Classifier:
     w = np.zeros(z.shape[1])
     for _ in range(30):  # Newton steps of a ridge-penalised logistic regression
         p = 1 / (1 + np.exp(-np.clip(z @ w, -30, 30)))
-        w -= np.linalg.solve(z.T @ (z * (p * (1 - p))[:, None]) + 0.1 * np.eye(len(w)), z.T @ (p - y) + 0.1 * w)
+        w -= np.linalg.solve(z.T @ (z * (p * (1 - p))[:, None]) + 0.3 * np.eye(len(w)), z.T @ (p - y) + 0.3 * w)
     model.weights = w
     return model
 

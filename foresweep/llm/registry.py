@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import forest_dedup, hmm_score, line_chunks, ngram_join, phrase_index, piece_codec, toxicity, warc_index
+from . import forest_dedup, hmm_score, line_chunks, ngram_join, phrase_index, piece_codec, pseudonyms, toxicity, warc_index
 
 
 def queries() -> dict:
@@ -15,6 +15,7 @@ def queries() -> dict:
         "op6_compression_toxicity": toxicity.op6_compression_toxicity,
         "op7_token_counts": piece_codec.op7_token_counts,
         "op8_ngram_join": ngram_join.op8_ngram_join,
+        "op9_feistel_pseudonyms": pseudonyms.op9_feistel_pseudonyms,
         "op10_warc_index": warc_index.op10_warc_index,
     }
 

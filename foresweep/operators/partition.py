@@ -54,7 +54,8 @@ def chunk_of(rank: Column, n: Column, P: int, method: str) -> Column:
 
 
 def assign(vertices: DataFrame, method: str = "ratiofirst", P: int | None = 8, cap: int | None = None, seed: int = 42) -> DataFrame:
-    """(id, out_deg, in_deg, out_w, in_w, rank, chunk). With cap instead of P, chunks close before their in-edges pass cap."""
+    """(id, out_deg, in_deg, out_w, in_w, rank, chunk). With cap instead of P, a chunk ends with the vertex that
+    takes the running sum of in-edges to the next multiple of cap."""
     v = ranked(vertices, method, seed)
     if cap is None:
         return v.withColumn("chunk", chunk_of(F.col("rank"), F.col("n"), P, method)).drop("n")

@@ -173,8 +173,9 @@ PROGRAM_SQL = {
 
 
 def run_program(s, d, name, mode, iters=10, **options):
+    """Kept for the session: its result is a written table that several queries read."""
     prog, graph, kind = _program(s, d, name)
-    return engine.run(grid_of(s, d, graph, mode, kind), prog, iters, **options)
+    return once(s, (d, "run", name, mode, iters, *sorted(options.items())), lambda: engine.run(grid_of(s, d, graph, mode, kind), prog, iters, **options))
 
 
 for _p in PROGRAM_SQL:

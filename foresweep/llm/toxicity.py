@@ -83,7 +83,8 @@ class Classifier:
         return self.of([features(self.saved(t)) for t in texts])
 
     def of(self, rows) -> np.ndarray:
-        x = (np.array(rows, float).reshape(len(rows), -1) - self.mean) / self.scale
+        # beyond what training texts showed, a feature counts as at the edge
+        x = np.clip((np.array(rows, float).reshape(len(rows), -1) - self.mean) / self.scale, -4, 4)
         return 1 / (1 + np.exp(-(self.weights[0] + x @ self.weights[1:])))
 
 
@@ -129,7 +130,7 @@ def fit(toxic: list[bytes], ordinary: list[bytes]) -> Classifier:
         model.weights[0] = 3.0 if len(toxic) else -3.0
         return model
     model.mean, model.scale = x.mean(0), x.std(0) + 1e-9
-    z = np.c_[np.ones(len(x)), (x - model.mean) / model.scale]
+    z = np.c_[np.ones(len(x)), np.clip((x - model.mean) / model.scale, -4, 4)]
     w = np.zeros(z.shape[1])
     for _ in range(30):  # Newton steps of a ridge-penalised logistic regression
         p = 1 / (1 + np.exp(-np.clip(z @ w, -30, 30)))

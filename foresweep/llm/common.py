@@ -12,7 +12,7 @@ from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark import TaskContext
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 from pyspark.sql import functions as F
 
 
@@ -100,7 +100,7 @@ def fan_in(partials: DataFrame, merge: Callable) -> Iterator:
 
     groups = max(1, min(1024, math.isqrt(max(1, partials.rdd.getNumPartitions()))))
     total = None
-    for row in partials.repartition(groups, "g").mapInArrow(level, "blob binary").toLocalIterator():
+    for row in partials.repartition(groups).mapInArrow(level, "blob binary").toLocalIterator():
         x = unpacked(bytes(row.blob))
         total = x if total is None else merge(total, x)
     return total
@@ -143,27 +143,28 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     Alternates two star contractions (each edge moves to the smallest neighbour of its larger, then
     of its smaller side) until the edge set stands still. Each round is written to the shared folder
     and only a count and a checksum come to the driver."""
-    now = saved(edges.where("a is not null and b is not null and a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
-
-    def mark(df):
-        r = df.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s")).first()
-        return r.n, r.s
-
-    seen = mark(now)
-    first = now
+    def written(df, name, few):
+        """The table with its row count and checksum, which the write itself observes."""
+        seen = Observation()
+        df = df.observe(seen, F.count(F.lit(1)).alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("s"))
+        table = saved(df.coalesce(few) if few else df, name)
+        return table, (seen.get["n"], seen.get["s"])
+
+    first = edges.where("a is not null and b is not null and a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
+    now, seen = written(first, "edges", 0)
     for _ in range(max_rounds):
         if not seen[0]:
             break
+        few = max(1, -(-seen[0] // 200_000))  # tasks, by the rows there are
         both = now.select("u", "v").union(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.least(F.min("v"), F.first("u")).alias("m"))
+        low = both.groupBy("u").agg(F.min(F.least("u", "v")).alias("m"))
         large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        large = saved(large, "large_star")
+        large, _ = written(large, "large_star", few)
         low = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(low, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        after = saved(small, "small_star")
-        dropped(large, *([] if now is first else [now]))
-        now, was = after, seen
-        seen = mark(now)
+        after, sums = written(small, "small_star", few)
+        dropped(large, now)
+        now, was, seen = after, seen, sums
         if seen == was:
             break
     # now: stars, every edge leads from a node to the smallest of its component

@@ -206,7 +206,7 @@ def verified(pairs: DataFrame, docs: DataFrame, reps: DataFrame, n: int, percent
     left, right = (reps.select(F.col("rep").alias(k), F.col("n").alias(f"n_{k}"), F.col("prefix").alias(f"p_{k}")) for k in "ab")
     most = F.size(F.array_intersect("p_a", "p_b")) + F.greatest(F.col("n_a") - F.size("p_a"), F.col("n_b") - F.size("p_b"))
     pairs = common.saved(pairs.join(left, "a").join(right, "b").where((100 + percent) * most >= percent * (F.col("n_a") + F.col("n_b"))).select("a", "b").distinct(), "candidates")
-    ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b")).distinct()
+    ids = pairs.select(F.col("a").alias("id")).union(pairs.select("b"))
     bits = spark.sparkContext.broadcast(Bloom.of(ids))
 
     def sets(batches):

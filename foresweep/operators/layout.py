@@ -68,7 +68,7 @@ def edge_depth(edges_ch: DataFrame, vertices: DataFrame, mode: str, distance: in
     """edges with depth; in strict mode only the edges of vertices that are wholly computable ahead count."""
     if mode == "strict":
         ok = edges_ch.groupBy("dst").agg(F.bool_and(allowed(mode)).alias("_all"))
-        return edges_ch.join(ok, "dst").withColumn("depth", F.when("_all", 1).otherwise(0)).drop("_all")
+        return edges_ch.join(ok, "dst").withColumn("depth", F.when(F.col("_all"), 1).otherwise(0)).drop("_all")
     if distance <= 2 or mode == "bsp":
         return edges_ch.withColumn("depth", F.when(allowed(mode), 1).otherwise(0))
     level = levels(edges_ch, vertices, distance, mode)

@@ -119,7 +119,7 @@ query(
 )(lambda s, d: measure.chunk_load(partition.assign(partition.degrees(edges_of(s, d, "trade")), "ratiofirst", cap=5000)))
 query("residual_edges", f"WITH {_pre} SELECT src, dst FROM x WHERE sc > dc")(lambda s, d: grid_of(s, d, "trade", "fdla").block(1).select("src", "dst"))
 query("full_eq_residual_plus_ahead", f"WITH {_pre} SELECT count(*) AS full_rows, count(*) FILTER (sc >= dc) AS residual_rows, count(*) FILTER (sc < dc) AS ahead_rows, 0::BIGINT AS lost FROM x")(
-    lambda s, d: (lambda g: g.block(0).agg(F.count("*").alias("full_rows"), F.count_if("depth = 0").alias("residual_rows"), F.count_if("depth > 0").alias("ahead_rows")).crossJoin(g.block(0).where("depth = 0").select("src", "dst").exceptAll(g.block(1).select("src", "dst")).agg(F.count("*").alias("lost"))))(grid_of(s, d, "trade", "fla"))
+    lambda s, d: (lambda g: g.block(0).agg(F.count("*").alias("full_rows"), F.count_if(F.col("depth") == 0).alias("residual_rows"), F.count_if(F.col("depth") > 0).alias("ahead_rows")).crossJoin(g.block(0).where("depth = 0").select("src", "dst").exceptAll(g.block(1).select("src", "dst")).agg(F.count("*").alias("lost"))))(grid_of(s, d, "trade", "fla"))
 )
 for _m in ("ratiofirst", "random"):
     query(f"ranks_{_m}", f"WITH {partition.sql(GRAPH['trade'], _m, CHUNKS)} SELECT id, out_deg, in_deg, rank, chunk FROM v")(lambda s, d, m=_m: vertices_of(s, d, "trade", method=m).select("id", "out_deg", "in_deg", "rank", "chunk"))

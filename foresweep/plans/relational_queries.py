@@ -116,7 +116,7 @@ q("op_unpivot", f"WITH {TRADE4} SELECT sc AS src_chunk, k, n FROM (SELECT sc, co
 )
 # --- windows, sorts, limits
 _byp = W.partitionBy("chunk").orderBy(F.desc("out_deg"), "id")
-q("op_win_rank", f"WITH {TRADE4} SELECT id, row_number() OVER w AS rn, rank() OVER p AS rk, dense_rank() OVER p AS dr, ntile(5) OVER w AS nt, round(percent_rank() OVER p, 6) AS pr FROM v WINDOW w AS (PARTITION BY chunk ORDER BY out_deg DESC, id), p AS (PARTITION BY chunk ORDER BY out_deg DESC)")(
+q("op_win_rank", f"WITH {TRADE4} SELECT id, (row_number() OVER w)::INT AS rn, (rank() OVER p)::INT AS rk, (dense_rank() OVER p)::INT AS dr, (ntile(5) OVER w)::INT AS nt, round(percent_rank() OVER p, 6) AS pr FROM v WINDOW w AS (PARTITION BY chunk ORDER BY out_deg DESC, id), p AS (PARTITION BY chunk ORDER BY out_deg DESC)")(
     lambda s, d: (lambda p: vertices_of(s, d, "trade").select("id", F.row_number().over(_byp).alias("rn"), F.rank().over(p).alias("rk"), F.dense_rank().over(p).alias("dr"), F.ntile(5).over(_byp).alias("nt"), F.round(F.percent_rank().over(p), 6).alias("pr")))(W.partitionBy("chunk").orderBy(F.desc("out_deg")))
 )
 q("op_win_lag", "SELECT event_id, lag(user_id) OVER w AS prev_user, lead(user_id) OVER w AS next_user FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id)")(lambda s, d: (lambda w: load(s, d, "events").select("event_id", F.lag("user_id").over(w).alias("prev_user"), F.lead("user_id").over(w).alias("next_user")))(W.partitionBy("event_type").orderBy("ts", "event_id")))

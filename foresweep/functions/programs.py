@@ -147,4 +147,4 @@ def components() -> Program:
 
 
 def widest(source: int) -> Program:
-    return _select("widest", "max", _from(source, 1e300), lambda d, e: F.least(d, e["w"]), ("w",))
+    return _select("widest", "max", _from(source, 1e300), lambda d, e: F.when(d.isNotNull(), F.least(d, e["w"])), ("w",))

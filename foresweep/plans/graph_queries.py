@@ -218,7 +218,7 @@ SELECT = {
     "bfs": (lambda: P.hops(SOURCE), "", oracle.fixpoint(G, "SELECT id, CASE WHEN id = 0 THEN 0.0 END::DOUBLE AS d FROM v", "o.d + 1", "least", "min", 12)),
     "sssp": (lambda: P.shortest(SOURCE), "", oracle.fixpoint(G, "SELECT id, CASE WHEN id = 0 THEN 0.0 END::DOUBLE AS d FROM v", "o.d + e.w", "least", "min", 20)),
     "cc": (lambda: P.components(), "symmetric", oracle.fixpoint(G, "SELECT id, id::DOUBLE AS d FROM v", "o.d", "least", "min", 12, True)),
-    "widest": (lambda: P.widest(SOURCE), "", oracle.fixpoint(G, "SELECT id, CASE WHEN id = 0 THEN 1e300 END::DOUBLE AS d FROM v", "least(o.d, e.w)", "greatest", "max", 20)),
+    "widest": (lambda: P.widest(SOURCE), "", oracle.fixpoint(G, "SELECT id, CASE WHEN id = 0 THEN 1e300 END::DOUBLE AS d FROM v", "CASE WHEN o.d IS NOT NULL THEN least(o.d, e.w) END", "greatest", "max", 20)),
 }
 for _n, (_prog, _kind, _sql) in SELECT.items():
     query(f"{_n}_sync", _sql)(lambda s, d, p=_prog, k=_kind: engine.run(grid_of(s, d, G, "fdla", k), p(), 30, gate=True, until_stable=True).state)

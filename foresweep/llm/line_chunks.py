@@ -12,8 +12,9 @@ The first occurrence of a chunk is found by a pre-aggregated minimum, so a passa
 all documents costs a row each. Its text is joined to the others by the hash; Spark splits a
 skewed side. A document that loses all of its words has the empty text.
 
-Null and empty texts stay as they are; rows that repeat an id are separate occurrences, in order
-of their texts' hashes; equal rows too, so one of them keeps the text. A null id comes last.
+Null and empty texts stay as they are; rows that repeat an id are separate documents, in order of
+their texts' hashes; rows that repeat id and text are one document and all get its text. A null
+id comes last.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import common
+from .ngram_join import Bloom
 
 
 class Cutter:
@@ -56,31 +58,29 @@ class Cutter:
         return out
 
 
-SPAN = "row_id long, chunk binary, place int, first_line int, n_lines int"
-
-
 def repeated(docs: DataFrame, cutter: Cutter) -> DataFrame:
-    """(row_id, spans) of every row that loses lines: what docs(row_id, ord, text) repeats."""
+    """(ord, spans) of every document that loses lines: what docs(ord, text) repeats. ord is the
+    document's key and place in the order of occurrences."""
 
     def occurrences(batches):
         for b in common.slices(batches):
             out = defaultdict(list)
-            for row, order, t in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), common.texts(b)):
+            for order, t in zip(b.column(0).to_pylist(), common.texts(b)):
                 lines = t.split(b"\n")
                 for first, end, words in cutter.chunks(lines):
                     if words >= cutter.min_words:
-                        for k, v in zip(("chunk", "row_id", "ord", "place"), (xxhash.xxh3_128_digest(b"\n".join(lines[first:end])), row, order, first)):
+                        for k, v in zip(("chunk", "ord", "place"), (xxhash.xxh3_128_digest(b"\n".join(lines[first:end])), order, first)):
                             out[k].append(v)
-            yield pa.RecordBatch.from_pydict({k: out.get(k, []) for k in ("chunk", "row_id", "ord", "place")}, schema=pa.schema([("chunk", pa.binary()), ("row_id", pa.int64()), ("ord", pa.binary()), ("place", pa.int32())]))
+            yield pa.RecordBatch.from_pydict({k: out.get(k, []) for k in ("chunk", "ord", "place")}, schema=pa.schema([("chunk", pa.binary()), ("ord", pa.binary()), ("place", pa.int32())]))
 
-    seen = common.saved(docs.select("row_id", "ord", "text").mapInArrow(occurrences, "chunk binary, row_id long, ord binary, place int"), "chunks")
-    first = seen.groupBy("chunk").agg(F.min(F.struct("ord", "row_id", "place")).alias("f"), F.count("*").alias("n")).where("n > 1").select("chunk", F.col("f.row_id").alias("row0"), F.col("f.place").alias("place0"))
+    seen = common.saved(docs.select("ord", "text").mapInArrow(occurrences, "chunk binary, ord binary, place int"), "chunks")
+    first = seen.groupBy("chunk").agg(F.min(F.struct("ord", "place")).alias("f"), F.count("*").alias("n")).where("n > 1").select("chunk", F.col("f.ord").alias("ord0"), F.col("f.place").alias("place0"))
     first = common.saved(first, "first_chunks")
-    # which rows hold a first or a later occurrence, and where
-    later = seen.join(first, "chunk").select("chunk", "row_id", "place", F.lit(False).alias("is_first"), "row0", "place0").where("not (row_id = row0 and place = place0)").drop("row0", "place0")
-    both = later.union(first.select("chunk", F.col("row0").alias("row_id"), F.col("place0").alias("place"), F.lit(True).alias("is_first")))
-    marks = both.groupBy("row_id").agg(F.collect_list(F.struct("chunk", "place", "is_first")).alias("marks"))  # bounded by the lines of a document
-    held = docs.select("row_id", "text").join(marks, "row_id")
+    # which documents hold a first or a later occurrence, and where (equal rows are one document)
+    later = seen.join(first, "chunk").where("not (ord = ord0 and place = place0)").select("chunk", "ord", "place", F.lit(False).alias("is_first"))
+    both = later.union(first.select("chunk", F.col("ord0").alias("ord"), F.col("place0").alias("place"), F.lit(True).alias("is_first")))
+    marks = common.saved(both.groupBy("ord").agg(F.collect_set(F.struct("chunk", "place", "is_first")).alias("marks")), "marks")  # bounded by the lines of a document
+    held = held_by(docs, marks)[0].dropDuplicates(["ord"]).join(marks, "ord").select("ord", "text", "marks")
     reach, cut = cutter.reach, cutter
 
     def around(batches):
@@ -90,13 +90,20 @@ def repeated(docs: DataFrame, cutter: Cutter) -> DataFrame:
             for row, t, marks in zip(b.column(0).to_pylist(), common.texts(b), b.column(2).to_pylist()):
                 lines = t.split(b"\n")
                 ends = {f: e for f, e, _ in cut.chunks(lines)}
+                long = [len(x.split()) >= cut.long_line for x in lines]
                 for m in marks:
                     f, e = m["place"], ends[m["place"]]
-                    for k, v in zip(("chunk", "is_first", "row_id", "place", "before", "body", "behind"), (m["chunk"], m["is_first"], row, f, lines[max(0, f - reach) : f], lines[f:e], lines[e : e + reach])):
+                    # neighbours up to a long line, which is a chunk by itself
+                    up, down = f, e
+                    while up > max(0, f - reach) and not long[up - 1]:
+                        up -= 1
+                    while down < min(len(lines), e + reach) and not long[down]:
+                        down += 1
+                    for k, v in zip(("chunk", "is_first", "ord", "place", "before", "body", "behind"), (m["chunk"], m["is_first"], row, f, lines[up:f], lines[f:e], lines[e:down])):
                         out[k].append(v)
-            yield pa.RecordBatch.from_pydict(dict(out), schema=pa.schema([("chunk", pa.binary()), ("is_first", pa.bool_()), ("row_id", pa.int64()), ("place", pa.int32()), *((k, pa.list_(pa.binary())) for k in ("before", "body", "behind"))]))
+            yield pa.RecordBatch.from_pydict(dict(out), schema=pa.schema([("chunk", pa.binary()), ("is_first", pa.bool_()), ("ord", pa.binary()), ("place", pa.int32()), *((k, pa.list_(pa.binary())) for k in ("before", "body", "behind"))]))
 
-    texts = common.saved(held.mapInArrow(around, "chunk binary, is_first boolean, row_id long, place int, before array<binary>, body array<binary>, behind array<binary>"), "chunk_texts")
+    texts = common.saved(held.mapInArrow(around, "chunk binary, is_first boolean, ord binary, place int, before array<binary>, body array<binary>, behind array<binary>"), "chunk_texts")
     heads = texts.where("is_first").select("chunk", *(F.col(k).alias(f"{k}0") for k in ("before", "body", "behind")))
     pairs = texts.where("not is_first").join(heads, "chunk")
 
@@ -104,7 +111,7 @@ def repeated(docs: DataFrame, cutter: Cutter) -> DataFrame:
         for b in common.slices(batches, 1024):
             out = defaultdict(list)
             cols = {k: b.column(k).to_pylist() for k in b.schema.names}
-            for i, row in enumerate(cols["row_id"]):
+            for i, row in enumerate(cols["ord"]):
                 if cols["body"][i] != cols["body0"][i]:
                     continue
                 up = down = 0
@@ -114,18 +121,35 @@ def repeated(docs: DataFrame, cutter: Cutter) -> DataFrame:
                 x, y = cols["behind"][i], cols["behind0"][i]
                 while down < min(len(x), len(y)) and x[down] == y[down]:
                     down += 1
-                out["row_id"].append(row)
+                out["ord"].append(row)
                 out["first_line"].append(cols["place"][i] - up)
                 out["n_lines"].append(up + len(cols["body"][i]) + down)
             if out:
-                yield pa.RecordBatch.from_pydict(dict(out), schema=pa.schema([("row_id", pa.int64()), ("first_line", pa.int32()), ("n_lines", pa.int32())]))
+                yield pa.RecordBatch.from_pydict(dict(out), schema=pa.schema([("ord", pa.binary()), ("first_line", pa.int32()), ("n_lines", pa.int32())]))
 
-    found = pairs.select("row_id", "place", "before", "body", "behind", "before0", "body0", "behind0").mapInArrow(compare, "row_id long, first_line int, n_lines int")
-    out = common.saved(found.groupBy("row_id").agg(F.collect_list(F.struct("first_line", "n_lines")).alias("spans")), "spans")
-    common.dropped(seen, first, texts)
+    found = pairs.select("ord", "place", "before", "body", "behind", "before0", "body0", "behind0").mapInArrow(compare, "ord binary, first_line int, n_lines int")
+    out = common.saved(found.groupBy("ord").agg(F.collect_list(F.struct("first_line", "n_lines")).alias("spans")), "spans")
+    common.dropped(seen, first, marks, texts)
     return out
 
 
+def held_by(docs: DataFrame, keys: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """docs split by a Bloom filter of fixed size on ord: rows that may have a key, and rows that have none.
+    So only the first part's texts go into a shuffle."""
+    bits = docs.sparkSession.sparkContext.broadcast(Bloom.of(keys.select(F.xxhash64("ord").alias("id"))))
+    tagged = docs.withColumn("_h", F.xxhash64("ord"))
+
+    def part(want: bool):
+        def run(batches):
+            for b in batches:
+                h = b.column(b.num_columns - 1).to_numpy(zero_copy_only=False)
+                yield b.filter(pa.array(Bloom.test(bits.value, h) == want))
+
+        return tagged.mapInArrow(run, tagged.schema).drop("_h")
+
+    return part(True), part(False)
+
+
 def keep_lines(text: str, spans) -> tuple[str, int, int]:
     """The text without the spans, lines removed, words removed."""
     lines = text.split("\n")
@@ -140,9 +164,7 @@ def dedup_lines(docs: DataFrame, cutter: Cutter | None = None, id_col: str = "do
     cutter = cutter or Cutter()
     # the order of occurrences: id (null last), then a hash of the text
     key = F.concat(F.coalesce(F.unhex(F.lpad(F.hex(F.col(id_col).cast("long").bitwiseXOR(F.lit(-(1 << 63)))), 16, "0")), F.unhex(F.lit("FF" * 9))), F.unhex(F.sha1(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))))
-    rows = common.saved(docs.withColumn("_row", F.monotonically_increasing_id()), "rows")
-    spans = repeated(rows.select(F.col("_row").alias("row_id"), key.alias("ord"), F.col(text_col).cast("string").alias("text")), cutter)
-    joined = rows.join(spans, rows._row == spans.row_id, "left").drop("_row", "row_id")
+    spans = repeated(docs.select(key.alias("ord"), F.col(text_col).cast("string").alias("text")), cutter)
     names, schema = docs.columns, docs.schema
 
     def clean(batches):
@@ -154,7 +176,12 @@ def dedup_lines(docs: DataFrame, cutter: Cutter | None = None, id_col: str = "do
     from pyspark.sql import types as T
 
     out = T.StructType([*schema.fields, T.StructField("removed_lines", T.IntegerType()), T.StructField("removed_words", T.IntegerType())])
-    return joined.select(*names, "spans").mapInArrow(clean, out)
+    if "ord" in names:  # a column of that name in docs gives way meanwhile
+        names = ["_ord" if c == "ord" else c for c in names]
+    some, others = held_by(docs.toDF(*names).withColumn("ord", key), spans)
+    joined = some.join(spans, "ord", "left").select(*names, "spans")
+    same = others.select(*names, F.lit(0).alias("removed_lines"), F.lit(0).alias("removed_words"))
+    return same.union(joined.mapInArrow(clean, out)).toDF(*out.names)
 
 
 def op4_line_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:

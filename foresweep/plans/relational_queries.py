@@ -115,9 +115,14 @@ q("op_unpivot", f"WITH {TRADE4} SELECT sc AS src_chunk, k, n FROM (SELECT sc, co
     lambda s, d: matrix(s, d).groupBy("src_chunk").agg(F.coalesce(F.sum(F.when(F.col("dst_chunk") <= F.col("src_chunk"), F.col("n"))), F.lit(0)).alias("low"), F.coalesce(F.sum(F.when(F.col("dst_chunk") > F.col("src_chunk"), F.col("n"))), F.lit(0)).alias("high")).unpivot("src_chunk", ["low", "high"], "k", "n")
 )
 # --- windows, sorts, limits
-_byp = W.partitionBy("chunk").orderBy(F.desc("out_deg"), "id")
+
+
+def _byp():
+    return W.partitionBy("chunk").orderBy(F.desc("out_deg"), "id")
+
+
 q("op_win_rank", f"WITH {TRADE4} SELECT id, (row_number() OVER w)::INT AS rn, (rank() OVER p)::INT AS rk, (dense_rank() OVER p)::INT AS dr, (ntile(5) OVER w)::INT AS nt, round(percent_rank() OVER p, 6) AS pr FROM v WINDOW w AS (PARTITION BY chunk ORDER BY out_deg DESC, id), p AS (PARTITION BY chunk ORDER BY out_deg DESC)")(
-    lambda s, d: (lambda p: vertices_of(s, d, "trade").select("id", F.row_number().over(_byp).alias("rn"), F.rank().over(p).alias("rk"), F.dense_rank().over(p).alias("dr"), F.ntile(5).over(_byp).alias("nt"), F.round(F.percent_rank().over(p), 6).alias("pr")))(W.partitionBy("chunk").orderBy(F.desc("out_deg")))
+    lambda s, d: (lambda p: vertices_of(s, d, "trade").select("id", F.row_number().over(_byp()).alias("rn"), F.rank().over(p).alias("rk"), F.dense_rank().over(p).alias("dr"), F.ntile(5).over(_byp()).alias("nt"), F.round(F.percent_rank().over(p), 6).alias("pr")))(W.partitionBy("chunk").orderBy(F.desc("out_deg")))
 )
 q("op_win_lag", "SELECT event_id, lag(user_id) OVER w AS prev_user, lead(user_id) OVER w AS next_user FROM events WINDOW w AS (PARTITION BY event_type ORDER BY ts, event_id)")(lambda s, d: (lambda w: load(s, d, "events").select("event_id", F.lag("user_id").over(w).alias("prev_user"), F.lead("user_id").over(w).alias("next_user")))(W.partitionBy("event_type").orderBy("ts", "event_id")))
 q("op_win_running", f"WITH {TRADE4} SELECT id, sum(in_deg) OVER (PARTITION BY chunk ORDER BY rank)::BIGINT AS load FROM v")(lambda s, d: vertices_of(s, d, "trade").select("id", F.sum("in_deg").over(W.partitionBy("chunk").orderBy("rank").rowsBetween(W.unboundedPreceding, 0)).alias("load")))
@@ -127,7 +132,7 @@ q("op_win_first_last", "SELECT DISTINCT o_custkey, first_value(o_orderkey) OVER
 )
 q("op_sort_global", f"WITH {TRADE4} SELECT id, rank FROM v ORDER BY rank")(lambda s, d: vertices_of(s, d, "trade").select("id", "rank").orderBy("rank"))
 q("op_topk", f"WITH {TRADE4} SELECT id, in_deg FROM v ORDER BY in_deg DESC, id LIMIT 20")(lambda s, d: vertices_of(s, d, "trade").select("id", "in_deg").orderBy(F.desc("in_deg"), "id").limit(20))
-q("op_topk_per_chunk", f"WITH {TRADE4} SELECT chunk, id FROM v QUALIFY row_number() OVER (PARTITION BY chunk ORDER BY out_deg DESC, id) <= 5")(lambda s, d: vertices_of(s, d, "trade").withColumn("r", F.row_number().over(_byp)).where("r <= 5").select("chunk", "id"))
+q("op_topk_per_chunk", f"WITH {TRADE4} SELECT chunk, id FROM v QUALIFY row_number() OVER (PARTITION BY chunk ORDER BY out_deg DESC, id) <= 5")(lambda s, d: vertices_of(s, d, "trade").withColumn("r", F.row_number().over(_byp())).where("r <= 5").select("chunk", "id"))
 q("op_limit_offset", "SELECT p_partkey, p_name FROM part ORDER BY p_partkey LIMIT 15 OFFSET 30")(lambda s, d: load(s, d, "part").select("p_partkey", "p_name").orderBy("p_partkey").offset(30).limit(15))
 # --- sets
 _A, _B = "SELECT src, dst FROM x WHERE sc < dc", "SELECT src, dst FROM x WHERE sc <= 1"

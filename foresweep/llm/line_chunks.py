@@ -1,12 +1,17 @@
-"""Removal of passages that repeat across documents, by content-defined chunks of lines.
+"""Removal of passages that repeat across documents, by windows and content-defined chunks of lines.
 
-A rolling hash over the hashes of the last two lines chooses boundaries, and a line of `long_line` or
-more words is a chunk by itself; both depend on nearby lines only, so the chunks inside a passage
-are the same wherever it stands. A chunk of `min_words` or more words whose 128-bit hash occurs
-elsewhere is a candidate. Of its occurrences the first (smallest id, then place) stays. Every other
-one is compared with the first byte by byte and, if equal, grows over the neighbouring lines on
-either side while these equal those around the first occurrence, up to `reach` lines. The grown
-run is removed with its line feeds.
+Windows find every repeated run of lines with `window` or more words, wherever its lines begin and end:
+from each line on, and back from each line, the shortest run that has `window` words. The windows
+inside a run depend on its lines only and cover all of them. Chunks find shorter passages: a
+rolling hash over the hashes of the last two lines chooses boundaries, and a line of `long_line` or
+more words is a chunk by itself; both depend on nearby lines only.
+
+A window, or a chunk of `min_words` or more words, whose 128-bit hash occurs elsewhere is a candidate.
+Of its occurrences the first (smallest id, then place) stays, and so does one that overlaps the first.
+Every other one is compared with the first byte by byte and removed with its line feeds if equal. A
+chunk of less than `window` words grows over the neighbouring lines on either side while these equal
+those around the first occurrence, until it has `window` words: from there on windows cover the run.
+A removed line has an equal one at an earlier place that stays.
 
 The first occurrence of a chunk is found by a pre-aggregated minimum, so a passage in a third of
 all documents costs a row each. Its text is joined to the others by the hash; Spark splits a
@@ -32,14 +37,13 @@ from .ngram_join import Bloom
 
 
 class Cutter:
-    def __init__(self, min_words: int = 8, long_line: int = 20, mean: int = 3, reach: int = 8):
-        self.min_words, self.long_line, self.mean, self.reach = min_words, long_line, mean, reach
+    def __init__(self, min_words: int = 8, long_line: int = 20, mean: int = 3, window: int = 25):
+        self.min_words, self.long_line, self.mean, self.window = min_words, long_line, mean, window
 
-    def chunks(self, lines: list[bytes]) -> list[tuple[int, int, int]]:
-        """(first line, end, words) of each chunk."""
+    def chunks(self, lines: list[bytes], counts: list[int] | None = None) -> list[tuple[int, int, int]]:
+        """(first line, end, words) of each chunk; counts: words of each line."""
         out, start, words, last = [], 0, 0, 0
-        for i, line in enumerate(lines):
-            n = len(line.split())
+        for i, (line, n) in enumerate(zip(lines, counts or [len(x.split()) for x in lines])):
             h = xxhash.xxh64_intdigest(line)
             if n >= self.long_line:
                 if i > start:
@@ -57,6 +61,46 @@ class Cutter:
             out.append((start, len(lines), words))
         return out
 
+    def windows(self, counts: list[int]) -> set[tuple[int, int]]:
+        """(first line, end) of the shortest run of `window` or more words from each line on and back from each."""
+        out, end, words = set(), 0, 0
+        for i, n in enumerate(counts):
+            while end < len(counts) and words < self.window:
+                words, end = words + counts[end], end + 1
+            if words < self.window:
+                break
+            out.add((i, end))
+            words -= n
+        first, words = len(counts), 0
+        for i in range(len(counts), 0, -1):
+            while first > 0 and words < self.window:
+                first -= 1
+                words += counts[first]
+            if words < self.window:
+                break
+            out.add((first, i))
+            words -= counts[i - 1]
+        return out
+
+    def candidates(self, lines: list[bytes]) -> set[tuple[int, int]]:
+        """(first line, end) of each window and of each chunk of `min_words` or more words."""
+        counts = [len(x.split()) for x in lines]
+        return self.windows(counts) | {(f, e) for f, e, n in self.chunks(lines, counts) if n >= self.min_words}
+
+    def neighbours(self, counts: list[int], first: int, end: int) -> tuple[int, int]:
+        """How far up and down a run of less than `window` words grows at most. It stops at a line that is a window."""
+        up, down = first, end
+        if sum(counts[first:end]) < self.window:
+            words = 0
+            while up > 0 and words < self.window and counts[up - 1] < self.window:
+                up -= 1
+                words += counts[up]
+            words = 0
+            while down < len(counts) and words < self.window and counts[down] < self.window:
+                words += counts[down]
+                down += 1
+        return up, down
+
 
 def repeated(docs: DataFrame, cutter: Cutter) -> DataFrame:
     """(ord, spans) of every document that loses lines: what docs(ord, text) repeats. ord is the
@@ -67,38 +111,30 @@ def repeated(docs: DataFrame, cutter: Cutter) -> DataFrame:
             out = defaultdict(list)
             for order, t in zip(b.column(0).to_pylist(), common.texts(b)):
                 lines = t.split(b"\n")
-                for first, end, words in cutter.chunks(lines):
-                    if words >= cutter.min_words:
-                        for k, v in zip(("chunk", "ord", "place"), (xxhash.xxh3_128_digest(b"\n".join(lines[first:end])), order, first)):
-                            out[k].append(v)
-            yield pa.RecordBatch.from_pydict({k: out.get(k, []) for k in ("chunk", "ord", "place")}, schema=pa.schema([("chunk", pa.binary()), ("ord", pa.binary()), ("place", pa.int32())]))
-
-    seen = common.saved(docs.select("ord", "text").mapInArrow(occurrences, "chunk binary, ord binary, place int"), "chunks")
-    first = seen.groupBy("chunk").agg(F.min(F.struct("ord", "place")).alias("f"), F.count("*").alias("n")).where("n > 1").select("chunk", F.col("f.ord").alias("ord0"), F.col("f.place").alias("place0"))
+                for first, end in sorted(cutter.candidates(lines)):
+                    for k, v in zip(("chunk", "ord", "place", "lines"), (xxhash.xxh3_128_digest(b"\n".join(lines[first:end])), order, first, end - first)):
+                        out[k].append(v)
+            yield pa.RecordBatch.from_pydict({k: out.get(k, []) for k in ("chunk", "ord", "place", "lines")}, schema=pa.schema([("chunk", pa.binary()), ("ord", pa.binary()), ("place", pa.int32()), ("lines", pa.int32())]))
+
+    seen = common.saved(docs.select("ord", "text").mapInArrow(occurrences, "chunk binary, ord binary, place int, lines int"), "chunks")
+    first = seen.groupBy("chunk").agg(F.min(F.struct("ord", "place", "lines")).alias("f"), F.count("*").alias("n")).where("n > 1").select("chunk", F.col("f.ord").alias("ord0"), F.col("f.place").alias("place0"), F.col("f.lines").alias("lines0"))
     first = common.saved(first, "first_chunks")
     # which documents hold a first or a later occurrence, and where (equal rows are one document)
-    later = seen.join(first, "chunk").where("not (ord = ord0 and place = place0)").select("chunk", "ord", "place", F.lit(False).alias("is_first"))
-    both = later.union(first.select("chunk", F.col("ord0").alias("ord"), F.col("place0").alias("place"), F.lit(True).alias("is_first")))
-    marks = common.saved(both.groupBy("ord").agg(F.collect_set(F.struct("chunk", "place", "is_first")).alias("marks")), "marks")  # bounded by the lines of a document
+    later = seen.join(first, "chunk").where("not (ord = ord0 and place < place0 + lines0)").select("chunk", "ord", "place", "lines", F.lit(False).alias("is_first"))
+    both = later.union(first.select("chunk", F.col("ord0").alias("ord"), F.col("place0").alias("place"), F.col("lines0").alias("lines"), F.lit(True).alias("is_first")))
+    marks = common.saved(both.groupBy("ord").agg(F.collect_set(F.struct("chunk", "place", "lines", "is_first")).alias("marks")), "marks")  # bounded by the lines of a document
     held = held_by(docs, marks)[0].dropDuplicates(["ord"]).join(marks, "ord").select("ord", "text", "marks")
-    reach, cut = cutter.reach, cutter
 
     def around(batches):
-        """The text of each marked chunk with its neighbouring lines."""
+        """The text of each marked window or chunk with its neighbouring lines."""
         for b in common.slices(batches):
             out = defaultdict(list)
             for row, t, marks in zip(b.column(0).to_pylist(), common.texts(b), b.column(2).to_pylist()):
                 lines = t.split(b"\n")
-                ends = {f: e for f, e, _ in cut.chunks(lines)}
-                long = [len(x.split()) >= cut.long_line for x in lines]
+                counts = [len(x.split()) for x in lines]
                 for m in marks:
-                    f, e = m["place"], ends[m["place"]]
-                    # neighbours up to a long line, which is a chunk by itself
-                    up, down = f, e
-                    while up > max(0, f - reach) and not long[up - 1]:
-                        up -= 1
-                    while down < min(len(lines), e + reach) and not long[down]:
-                        down += 1
+                    f, e = m["place"], m["place"] + m["lines"]
+                    up, down = cutter.neighbours(counts, f, e)
                     for k, v in zip(("chunk", "is_first", "ord", "place", "before", "body", "behind"), (m["chunk"], m["is_first"], row, f, lines[up:f], lines[f:e], lines[e:down])):
                         out[k].append(v)
             yield pa.RecordBatch.from_pydict(dict(out), schema=pa.schema([("chunk", pa.binary()), ("is_first", pa.bool_()), ("ord", pa.binary()), ("place", pa.int32()), *((k, pa.list_(pa.binary())) for k in ("before", "body", "behind"))]))

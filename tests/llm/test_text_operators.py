@@ -1,4 +1,5 @@
 import hashlib
+import random
 import re
 from collections import Counter, defaultdict
 
@@ -167,6 +168,23 @@ def test_boundaries_resist_shifts():
     assert len(spans(lines) & spans([b"new"] + lines)) >= len(spans(lines)) - 2
 
 
+def test_passages_of_short_lines(spark):
+    """Between unrelated short lines, whatever their number and length; the first stays, also of one that repeats itself."""
+    rng, rows, whole = random.Random(5), [], {}
+    say = lambda n: "".join(rng.choice("abcdefghij") for _ in range(7)) + " said" * (n - 1)
+    for k, (lines, words) in enumerate([(3, 18), (4, 13), (5, 11), (6, 9), (8, 7), (13, 4), (26, 2), (30, 1), (3, 9), (60, 1), (2, 24)] * 4):
+        passage = [say(words) for _ in range(lines)]
+        passage[1:1] = [""] * (12 * (k % 2))  # blank lines within
+        for i in (2 * k, 2 * k + 1):
+            around = [[say(rng.randint(1, 9)) for _ in range(3)] for _ in range(2)]
+            rows.append((i, "\n".join(around[0] + passage + around[1])))
+            whole[i] = rows[-1][1] if i % 2 == 0 else "\n".join(around[0] + around[1])
+    rows += [(900, "\n".join(["again"] * 30)), (901, "\n".join(["twice"] * 80))]
+    whole |= {900: rows[-2][1], 901: "\n".join(["twice"] * 25)}
+    out = line_chunks.dedup_lines(spark.createDataFrame(rows, "doc_id long, text string"))
+    assert {r.doc_id: r.text for r in out.collect()} == whole
+
+
 # --- 5 ------------------------------------------------------------------------------------------
 def alnum(t):
     return re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", lower(t))

@@ -55,6 +55,35 @@ def test_forest(spark):
     assert forest_dedup.near_vectors(d.where("false")).count() == 0
 
 
+def test_large_leaves(spark, monkeypatch):
+    """A third of all rows are near copies: no group is much larger than slice_rows, and no pair is lost."""
+    rng = np.random.default_rng(4)
+    x = rng.standard_normal((1500, 16)).astype(np.float32)
+    x[::3] = x[0] + 0.02 * rng.standard_normal((500, 16)).astype(np.float32)
+    d = spark.createDataFrame([(i, [float(v) for v in r]) for i, r in enumerate(x)], "vec_id long, v array<float>").repartition(4)
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1, keepdims=True)
+    a, b = np.nonzero(u @ u.T >= 0.95)
+    true = set(zip(a[a < b].tolist(), b[a < b].tolist()))
+    groups, large = spark.sparkContext.accumulator(0), spark.sparkContext.accumulator(0)
+
+    def watch(f):
+        def run(ids, *more):
+            groups.add(1)
+            large.add(len(ids) > 300)
+            return f(ids, *more)
+
+        return run
+
+    for name in ("compare", "by_block"):
+        if hasattr(forest_dedup, name):
+            monkeypatch.setattr(forest_dedup, name, watch(getattr(forest_dedup, name)))
+    # leaf=5000: the first trees have one leaf each
+    found = [(r.a, r.b) for r in forest_dedup.near_pairs(d, 0.95, leaf=5000, slice_rows=200, trees=2).collect()]
+    assert len(found) == len(set(found)) and set(found) <= true and len(true) > 100_000
+    assert len(found) >= 0.99 * len(true)
+    assert groups.value > 10 and large.value == 0
+
+
 # --- 9 ------------------------------------------------------------------------------------------
 PII = [
     (1, "call +1 (988) 555-2485 or 4041894974608795 now 4041 8949 7460 8795 and 144.35.254.9 x 1234567890123456"),

@@ -5,7 +5,8 @@ by a hash of the id; the one bounded sample here):
 - the ordinary dictionary is trained by zstandard on windows of ordinary texts;
 - toxic texts are mostly ordinary words, so the toxic dictionary has the same content and, before it,
   the word beginnings that set toxic texts apart, because they are in far more toxic than ordinary
-  training texts, the strongest last;
+  training texts, the strongest last (a dictionary trained by zstandard on toxic windows did much worse,
+  see README); how many bytes of them is doubled as long as the loss on left-out training texts falls;
 - each text is cut into windows of words, each window is compressed with either dictionary, and the
   lengths saved by the toxic one are summed up by their largest values and the numbers of windows
   beyond thresholds. A logistic calibration turns these into a score from 0 to 1.
@@ -67,7 +68,7 @@ FEATURES = len(features(np.zeros(0)))
 
 @dataclass
 class Classifier:
-    """Bounded: two dictionaries of at most BASE + MARKED bytes and some forty numbers."""
+    """Two dictionaries, of BASE bytes and of these and the marked beginnings, and some forty numbers."""
 
     ordinary: bytes
     toxic: bytes
@@ -88,8 +89,9 @@ class Classifier:
         return 1 / (1 + np.exp(-(self.weights[0] + x @ self.weights[1:])))
 
 
-def distinctive(toxic: list[bytes], ordinary: list[bytes], least: int = 8, ratio: float = 10, lengths=range(5, 11)) -> bytes:
-    """Beginnings of words, with the blank before them, that toxic texts have `ratio` times as often as ordinary ones."""
+def distinctive(toxic: list[bytes], ordinary: list[bytes], least: int = 8, ratio: float = 10, lengths=range(5, 11), size: int | None = None) -> bytes:
+    """Beginnings of words, with the blank before them, that toxic texts have `ratio` times as often as
+    ordinary ones; all, or the strongest in `size` bytes."""
 
     def beginnings(texts):
         c: Counter = Counter()
@@ -108,10 +110,11 @@ def distinctive(toxic: list[bytes], ordinary: list[bytes], least: int = 8, ratio
                 marked[max(some, key=lambda g: (min(rate[g], 60) * 1.15 ** len(g), g))] += 1
     out: list[bytes] = []
     for g in sorted(marked, key=lambda g: (-marked[g] * np.log(min(rate[g], 200)), g)):
-        if marked[g] < least or sum(map(len, out)) + len(g) > MARKED:
+        if marked[g] < least or any(g in o for o in out):
+            continue
+        if size and sum(map(len, out)) + len(g) > size:
             break
-        if not any(g in o for o in out):
-            out.append(g)
+        out.append(g)
     return b"".join(out[::-1])
 
 
@@ -123,12 +126,36 @@ def fit(toxic: list[bytes], ordinary: list[bytes]) -> Classifier:
     except zstandard.ZstdError:  # too little text to train on: it is the dictionary itself
         base = b"".join(pool)[-BASE:] or b" the and of"
     base = base.rjust(16, b" ")
-    model = Classifier(base, distinctive(toxic, ordinary) + base, np.zeros(FEATURES), np.ones(FEATURES), np.r_[-1.0, np.zeros(FEATURES)])
-    x = np.array([features(model.saved(t)) for t in [*toxic, *ordinary]], float).reshape(-1, FEATURES)
-    y = np.r_[np.ones(len(toxic)), np.zeros(len(ordinary))]
     if not len(toxic) or not len(ordinary):
+        model = Classifier(base, distinctive(toxic, ordinary, size=MARKED) + base, np.zeros(FEATURES), np.ones(FEATURES), np.r_[-1.0, np.zeros(FEATURES)])
         model.weights[0] = 3.0 if len(toxic) else -3.0
         return model
+    size, marked = MARKED, distinctive(toxic, ordinary, size=MARKED)
+    loss = None
+    while len(more := distinctive(toxic, ordinary, size=2 * size)) > len(marked):
+        loss = left_out_loss(base, toxic, ordinary, size) if loss is None else loss
+        after = left_out_loss(base, toxic, ordinary, 2 * size)
+        if after >= loss:
+            break
+        size, marked, loss = 2 * size, more, after
+    return calibrated(base, marked + base, toxic, ordinary)
+
+
+def left_out_loss(base: bytes, toxic: list[bytes], ordinary: list[bytes], size: int, parts: int = 3) -> float:
+    """Mean log loss on each part of the texts by a model of the other parts, with `size` bytes of beginnings."""
+    loss = 0.0
+    for k in range(parts):
+        t, o = ([x for i, x in enumerate(c) if i % parts != k] for c in (toxic, ordinary))
+        if t and o:
+            model = calibrated(base, distinctive(t, o, size=size) + base, t, o)
+            loss -= np.log(model.scores(toxic[k::parts]) + 1e-9).sum() + np.log(1 - model.scores(ordinary[k::parts]) + 1e-9).sum()
+    return loss / (len(toxic) + len(ordinary))
+
+
+def calibrated(base: bytes, marked: bytes, toxic: list[bytes], ordinary: list[bytes]) -> Classifier:
+    model = Classifier(base, marked, np.zeros(FEATURES), np.ones(FEATURES), np.r_[-1.0, np.zeros(FEATURES)])
+    x = np.array([features(model.saved(t)) for t in [*toxic, *ordinary]], float).reshape(-1, FEATURES)
+    y = np.r_[np.ones(len(toxic)), np.zeros(len(ordinary))]
     model.mean, model.scale = x.mean(0), x.std(0) + 1e-9
     z = np.c_[np.ones(len(x)), np.clip((x - model.mean) / model.scale, -4, 4)]
     w = np.zeros(z.shape[1])

@@ -253,6 +253,26 @@ def test_toxicity(spark):
     assert {1000, 1001} <= left
 
 
+def test_rich_toxic_vocabulary():
+    """Marked beginnings grow with the words that qualify, and a rare one doesn't end the list."""
+    rng = random.Random(2)
+    word = lambda letters, n: "".join(rng.choice(letters) for _ in range(n)).encode()
+    plain, marked = [word("aeioubdfgklm", 6) for _ in range(800)], [word("vwxyzqjh", 9) for _ in range(160)]
+
+    def texts(n, of):
+        return [b" ".join(rng.sample([*rng.choices(plain, k=90), *rng.sample(marked, of)], 90 + of)) for _ in range(n)]
+
+    model = toxicity.fit(texts(300, 12), texts(300, 0))
+    assert sum(w[:6] in model.toxic for w in marked) > 0.9 * len(marked)
+    assert len(model.toxic) - len(model.ordinary) > 1000
+    held = model.scores(texts(100, 12) + texts(100, 0)) >= 0.7
+    assert held[:100].mean() > 0.95 and held[100:].mean() < 0.05
+    # xxxxx is in 12 texts, but 8 of them have a better beginning, so 4 are left to it, fewer than the least of 8
+    rare = [b"xxxxxaaaa"] * 8 + [b"xxxxxb", b"xxxxxc", b"xxxxxd", b"xxxxxe"]
+    got = toxicity.distinctive([*rare, *[b"second"] * 8, *[b"other"] * 300], [b"second"] * 6 + [b"other"] * 2874)
+    assert b" second" in got and b" xxxxxaaaa" in got
+
+
 # --- 8 ------------------------------------------------------------------------------------------
 def brute_components(corpus, n, percent):
     sets = []

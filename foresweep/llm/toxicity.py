@@ -2,7 +2,7 @@
 
 Training, on the labelled rows of the training part (at most `per_class` of each class, the lowest
 by a hash of the id; the one bounded sample here):
-- the ordinary dictionary is trained by zstandard on windows of ordinary texts;
+- the ordinary dictionary is trained by zstandard on all windows of these ordinary texts;
 - toxic texts are mostly ordinary words, so the toxic dictionary has the same content and, before it,
   the word beginnings that set toxic texts apart, because they are in far more toxic than ordinary
   training texts, the strongest last (a dictionary trained by zstandard on toxic windows did much worse,
@@ -17,6 +17,7 @@ without savings; equal texts get equal scores; the id isn't an input of a score.
 
 from __future__ import annotations
 
+import random
 import zlib
 from collections import Counter
 from dataclasses import dataclass
@@ -120,7 +121,9 @@ def distinctive(toxic: list[bytes], ordinary: list[bytes], least: int = 8, ratio
 
 def fit(toxic: list[bytes], ordinary: list[bytes]) -> Classifier:
     toxic, ordinary = list(dict.fromkeys(toxic)), list(dict.fromkeys(ordinary))  # copies count once
-    pool = [w for t in ordinary for w in windows(t)][:60_000]
+    pool = [w for t in ordinary for w in windows(t)]
+    # zstandard takes its segments stretch by stretch, and only the last BASE bytes stay: no text has a fixed place
+    random.Random(0).shuffle(pool)
     try:
         base = zstandard.train_dictionary(8192, pool, k=64, d=6, level=1).as_bytes()[-BASE:]
     except zstandard.ZstdError:  # too little text to train on: it is the dictionary itself

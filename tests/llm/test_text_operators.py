@@ -273,6 +273,15 @@ def test_rich_toxic_vocabulary():
     assert b" second" in got and b" xxxxxaaaa" in got
 
 
+def test_every_ordinary_text_trains():
+    """A long first text doesn't keep the others out of the ordinary dictionary."""
+    rng = random.Random(6)
+    long = b" ".join("".join(rng.choices("abcdefgh", k=5)).encode() for _ in range(8 * 60_000))
+    later = [b"the quick brown fox jumps over lazy dogs %s" % (b"x" * i) for i in range(1, 300)]
+    assert b"brown fox jumps" in toxicity.fit([b"zyxwvut"] * 3, [long, *later]).ordinary
+
+
+
 # --- 8 ------------------------------------------------------------------------------------------
 def brute_components(corpus, n, percent):
     sets = []

@@ -1,9 +1,9 @@
 """Jaccard self-join of documents on word n-grams, by rare-first prefixes.
 
 1. Documents of equal n-gram sets form a class; one representative each goes on.
-2. N-grams are put in one order, frequent ones last: a bounded table, summarised over all documents,
-   holds the frequent ones by rising count, and all others come before it by hash. Any order gives
-   the same result; this one keeps prefixes off the frequent n-grams.
+2. N-grams are put in one order, frequent ones last: by the level of a counter that an n-gram shares with
+   others of its hash, over all documents, and by hash within a level. The counters are of fixed number. Any
+   order gives the same result; this one keeps prefixes off the n-grams that many documents share.
 3. Two sets that reach the threshold share an n-gram within their prefixes. Prefix entries meet on
    it, pass the length and positional filters, and each pair is verified once, behind a suffix
    filter, on whole sets, which are made only for documents that are in some pair.
@@ -61,59 +61,37 @@ class Shingler:
         return x[np.r_[True, x[1:] != x[:-1]]]
 
 
-def _top(h: np.ndarray, c: np.ndarray, k: int):
-    if len(h) <= k:
-        return h, c
-    keep = np.sort(np.lexsort((h, -c))[:k])
-    return h[keep], c[keep]
+COUNTERS = 21  # bits of an n-gram's hash that choose its counter
 
 
-def _sum(h: np.ndarray, c: np.ndarray):
-    u, inverse = np.unique(h, return_inverse=True)
-    return u, np.bincount(inverse, c, len(u)).astype(np.int64)
+def counter_of(h: np.ndarray) -> np.ndarray:
+    return (h >> np.uint64(64 - COUNTERS)).astype(np.int64)
 
 
-def frequent(docs: DataFrame, n: int, per_task: int = 8192, total: int = 65_536):
-    """(hashes, ranks by rising count) of about the most frequent n-grams, counted once per document, over all documents."""
+def frequent(docs: DataFrame, n: int) -> np.ndarray:
+    """The level of each counter, a quarter of an octave of its count: how many documents have one of its n-grams."""
 
     def count(batches):
         shingle, held, size = Shingler(n), [], 0
-        h, c = np.empty(0, np.uint64), np.empty(0, np.int64)
-
-        def fold(h, c):
-            u, m = _sum(np.concatenate([h, *held]), np.concatenate([c, np.ones(size, np.int64)]))
-            return _top(u[m > 1], m[m > 1], 8 * per_task)
-
+        total = np.zeros(1 << COUNTERS, np.uint32)
         for b in common.slices(batches):
             for t in common.texts(b):
-                held.append(shingle(t))
+                held.append(counter_of(shingle(t)).astype(np.int32))
                 size += len(held[-1])
-            if size > 2_000_000:
-                h, c = fold(h, c)
-                held, size = [], 0
-        h, c = fold(h, c)
-        yield common.partial_rows(_top(h, c, per_task))
-
-    def merge(a, b):
-        return _top(*_sum(np.concatenate([a[0], b[0]]), np.concatenate([a[1], b[1]])), 4 * total)
-
-    h, c = common.fan_in(docs.select("text").mapInArrow(count, "g int, blob binary"), merge) or (np.empty(0, np.uint64), np.empty(0, np.int64))
-    h, c = _top(h, c, total)
-    rank = np.empty(len(h), np.int64)
-    rank[np.lexsort((h, c))] = np.arange(len(h))
-    return h, rank
-
-
-def ordered(h: np.ndarray, table) -> np.ndarray:
-    """The set with rare n-grams first."""
-    known, rank = table
-    if not len(known) or not len(h):
-        return h
-    at = np.searchsorted(known, h)
-    at[at == len(known)] = 0
-    common_ = known[at] == h
-    late = h[common_]
-    return np.concatenate([h[~common_], late[np.argsort(rank[at[common_]])]])
+                if size > 2_000_000:
+                    total += np.bincount(np.concatenate(held), minlength=len(total)).astype(np.uint32)
+                    held, size = [], 0
+        if held:
+            total += np.bincount(np.concatenate(held), minlength=len(total)).astype(np.uint32)
+        yield common.partial_rows(total)
+
+    found = common.fan_in(docs.select("text").mapInArrow(count, "g int, blob binary"), lambda a, b: a + b.astype(np.uint64))
+    return np.zeros(1 << COUNTERS, np.uint8) if found is None else np.minimum(255, 4 * np.log2(1 + found.astype(float))).astype(np.uint8)
+
+
+def ordered(h: np.ndarray, levels: np.ndarray) -> np.ndarray:
+    """The set, sorted by hash, with rare n-grams first."""
+    return h[np.argsort(levels[counter_of(h)], kind="stable")]
 
 
 def prefix_length(n: int, percent: int) -> int:

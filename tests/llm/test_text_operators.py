@@ -211,8 +211,15 @@ def test_decontamination(spark, docs, corpus):
         got[r.doc_id].append((r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated))
     assert {k: sorted(v) for k, v in got.items()} == {k: sorted(v) for k, v in want.items()}
     # in several batches of items
-    few = phrase_index.decontaminate(docs.where("doc_id < 400").dropDuplicates(["doc_id"]), spark.createDataFrame(items, "item_id long, text string"), item_mb=0).collect()
-    assert all((r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) in want[r.doc_id] for r in few)
+    key = lambda r: (str(r.doc_id), r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated)
+    few = phrase_index.decontaminate(docs, spark.createDataFrame(items, "item_id long, text string"), item_mb=0).collect()
+    assert sorted(map(key, few)) == sorted(map(key, rows))
+
+
+def test_long_texts_come_in_runs():
+    text = b"one two  three " * 5000 + b"x" * 3000 + b" end"
+    for size in (10, 100, 5000, 1 << 20):
+        assert [w for some in phrase_index.word_runs(text, size) for w in some] == text.split()
 
 
 def test_phrase_and_proximity(spark):

@@ -27,6 +27,8 @@ class Program:
     edge_cols: tuple[str, ...] = ()
     frontier: bool = False  # an unchanged source has nothing to add
     eps: float = 0.0
+    uniform: bool = False  # a source sends the same along all of its edges
+    unsent: tuple[str, ...] = ()  # values of a sum program that add up as long as they aren't sent
 
     def merge(self, a: Column | None, b: Column | None) -> Column:
         if a is None or b is None:
@@ -60,14 +62,14 @@ def zero(c: Column) -> Column:
 
 def rank(weighted: bool = False, damping: float = 0.85) -> Program:
     share = (lambda v, a, e, t: {"s": v["x"] * e["w"] / a["out_w"]}) if weighted else (lambda v, a, e, t: {"s": v["x"] / a["out_deg"]})
-    return Program("weighted_rank" if weighted else "rank", ("x",), ("s",), "sum", lambda v: v.withColumn("x", F.lit(1.0)), share, lambda o, s, a: {"x": (1 - damping) + damping * zero(s["s"])}, ("out_w" if weighted else "out_deg",), ("w",) if weighted else ())
+    return Program("weighted_rank" if weighted else "rank", ("x",), ("s",), "sum", lambda v: v.withColumn("x", F.lit(1.0)), share, lambda o, s, a: {"x": (1 - damping) + damping * zero(s["s"])}, ("out_w" if weighted else "out_deg",), ("w",) if weighted else (), uniform=not weighted)
 
 
 def delta_rank(damping: float = 0.85, eps: float = 0.0) -> Program:
     """Rank by changes: d is what the last iteration added, k whether the start value is behind."""
     return Program(
         "delta_rank", ("r", "d", "k"), ("s",), "sum", lambda v: v.withColumns({"r": F.lit(1.0), "d": F.lit(1.0), "k": F.lit(0.0)}), lambda v, a, e, t: {"s": v["d"] / a["out_deg"]},
-        lambda o, s, a: {"r": o["r"] + damping * zero(s["s"]) + F.when(o["k"] == 0, -damping).otherwise(0.0), "d": damping * zero(s["s"]) + F.when(o["k"] == 0, -damping).otherwise(0.0), "k": F.lit(1.0)}, ("out_deg",), (), True, eps,
+        lambda o, s, a: {"r": o["r"] + damping * zero(s["s"]) + F.when(o["k"] == 0, -damping).otherwise(0.0), "d": damping * zero(s["s"]) + F.when(o["k"] == 0, -damping).otherwise(0.0), "k": F.lit(1.0)}, ("out_deg",), (), True, eps, True, ("d",),
     )
 
 
@@ -93,6 +95,20 @@ def belief(prior: Callable[[Column], Column]) -> Program:
     return Program("belief", ("b",), ("l1", "l0"), "sum", lambda v: v.withColumn("phi", prior(F.col("id"))).withColumn("b", F.col("phi")), message, apply, ("phi",), ("w",))
 
 
+POTENTIAL = ("p00", "p01", "p10", "p11")
+
+
+def belief_table(prior: Callable[[Column], Column]) -> Program:
+    """Two states; every edge carries a potential of four floats, p{source's state}{target's state}."""
+
+    def message(v, a, e, t):
+        b = v["b"]
+        return {"l1": F.log(b * e["p11"] + (1 - b) * e["p01"]), "l0": F.log(b * e["p10"] + (1 - b) * e["p00"])}
+
+    plain = belief(prior)
+    return Program("belief_table", plain.fields, plain.acc, "sum", plain.init, message, plain.apply, plain.attrs, POTENTIAL)
+
+
 def labels(seeds: DataFrame, classes: int) -> Program:
     """seeds(id, cls) are clamped; a vertex without mass keeps its old distribution (at first nothing)."""
     fields = tuple(f"f{c}" for c in range(classes))
@@ -110,7 +126,7 @@ def labels(seeds: DataFrame, classes: int) -> Program:
 
 def dispersion(keep: float = 0.5, start: Callable[[Column], Column] = lambda i: F.when(i % 10 == 0, 1.0).otherwise(0.0)) -> Program:
     """Each vertex keeps a share and splits the rest evenly; sinks keep all."""
-    return Program("dispersion", ("x",), ("s",), "sum", lambda v: v.withColumn("x", start(F.col("id"))), lambda v, a, e, t: {"s": (1 - keep) * v["x"] / a["out_deg"]}, lambda o, s, a: {"x": F.when(a["out_deg"] > 0, keep * o["x"]).otherwise(o["x"]) + zero(s["s"])}, ("out_deg",))
+    return Program("dispersion", ("x",), ("s",), "sum", lambda v: v.withColumn("x", start(F.col("id"))), lambda v, a, e, t: {"s": (1 - keep) * v["x"] / a["out_deg"]}, lambda o, s, a: {"x": F.when(a["out_deg"] > 0, keep * o["x"]).otherwise(o["x"]) + zero(s["s"])}, ("out_deg",), uniform=True)
 
 
 def cascade(p: float = 0.3, start: Callable[[Column], Column] = lambda i: F.when(i % 10 == 0, 1.0).otherwise(0.0)) -> Program:
@@ -125,7 +141,7 @@ def cascade(p: float = 0.3, start: Callable[[Column], Column] = lambda i: F.when
 
 def _select(name: str, combine: str, start, step, edge_cols=()) -> Program:
     pick = F.least if combine == "min" else F.greatest
-    return Program(name, ("d",), ("s",), combine, start, lambda v, a, e, t: {"s": step(v["d"], e)}, lambda o, s, a: {"d": pick(o["d"], s["s"])}, (), edge_cols, True)
+    return Program(name, ("d",), ("s",), combine, start, lambda v, a, e, t: {"s": step(v["d"], e)}, lambda o, s, a: {"d": pick(o["d"], s["s"])}, (), edge_cols, True, uniform=not edge_cols)
 
 
 def _from(source: int, value: float):

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators.partition import degrees
-from ..sources.tables import load
+from ..sources.tables import load, scratch
 
 
 def message_udf():
@@ -37,6 +37,54 @@ def udf_grouped(spark: SparkSession, d: str) -> DataFrame:
     return load(spark, d, "events").select("event_type", "ts", "event_id", "user_id").groupBy("event_type").applyInPandas(runs, "event_type string, runs long")
 
 
+class EdgeText:
+    """A Python data source of edge lists, a line 'src dst w' an edge; registered as foresweep_edge_text."""
+
+    @staticmethod
+    def register(spark: SparkSession) -> None:
+        from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
+
+        class Reader(DataSourceReader):
+            def __init__(self, path):
+                self.path = path
+
+            def partitions(self):
+                from pyarrow import fs
+
+                where, root = fs.FileSystem.from_uri(self.path)
+                return [InputPartition(f.path) for f in where.get_file_info(fs.FileSelector(root)) if f.size and not f.base_name.startswith(("_", "."))]
+
+            def read(self, partition):
+                import pyarrow as pa
+                from pyarrow import csv, fs
+
+                where, _ = fs.FileSystem.from_uri(self.path)
+                names = pa.schema([("src", pa.int64()), ("dst", pa.int64()), ("w", pa.float64())])
+                with where.open_input_stream(partition.value) as f, csv.open_csv(f, read_options=csv.ReadOptions(column_names=names.names), parse_options=csv.ParseOptions(delimiter=" "), convert_options=csv.ConvertOptions(column_types=names)) as rows:
+                    yield from rows
+
+        class Source(DataSource):
+            @classmethod
+            def name(cls):
+                return "foresweep_edge_text"
+
+            def schema(self):
+                return "src long, dst long, w double"
+
+            def reader(self, schema):
+                return Reader(self.options["path"])
+
+        spark.dataSource.register(Source)
+
+
+def udf_datasource(spark: SparkSession, d: str, edges: DataFrame) -> DataFrame:
+    """Edges written as text and read by the Python data source, a task a file."""
+    path = scratch(spark, "edge_text")
+    edges.select(F.concat_ws(" ", "src", "dst", "w").alias("value")).write.text(path)
+    EdgeText.register(spark)
+    return spark.read.format("foresweep_edge_text").option("path", path).load()
+
+
 def udf_udtf(spark: SparkSession, d: str) -> DataFrame:
     """Links of a page as rows of a Python table function."""
 

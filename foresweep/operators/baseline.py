@@ -1,14 +1,17 @@
-"""What the look-ahead engine is compared with."""
+"""What the look-ahead engine is compared with, and dynamic shards with and without look-ahead."""
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.programs import Program
-from ..sources.tables import saved, scratch
-from .engine import RunResult, Sweeper, run, run_async
-from .layout import Grid
+from ..sources.tables import append_buckets, drop_table, removed, saved
+from .engine import NotStable, RunResult, Sweeper, run, run_async
+from .layout import PARTS, Grid, manifest
+from .meter import Meter
 
 
 def grid_bsp(grid: Grid, prog: Program, iters: int = 10, gate: bool = False) -> RunResult:
@@ -20,80 +23,131 @@ def grid_bsp(grid: Grid, prog: Program, iters: int = 10, gate: bool = False) ->
 
 def plain_bsp(edges: DataFrame, vertices: DataFrame, prog: Program, iters: int = 10) -> DataFrame:
     """Joins and aggregations without any layout: the reference inside Spark."""
-    grid = Grid("", vertices.withColumn("level", F.lit(0)), 1, "bsp", 1, edges, {})
-    w = Sweeper(grid, prog)
+    return plain_history(edges, vertices, prog, iters)[-1]
+
+
+def plain_history(edges: DataFrame, vertices: DataFrame, prog: Program, iters: int = 10) -> list[DataFrame]:
+    """States after 0 .. iters iterations of plain_bsp."""
+    w = Sweeper(None, prog, vertices)
     state = w.start()
-    e = edges.withColumn("depth", F.lit(0))
+    out = [w.values_of(state)]
     for t in range(iters):
-        state, _ = w.plain(state, e, t, None)
-    return state.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields))
+        state, _ = w.plain(state, [edges.join(w.source(state), "src")], t)
+        out.append(w.values_of(state))
+    return out
 
 
 def edge_updates(edges: DataFrame, vertices: DataFrame, prog: Program, iters: int = 10) -> RunResult:
     """Writes one update record for each edge and iteration, then aggregates what it wrote."""
-    grid = Grid("", vertices.withColumn("level", F.lit(0)), 1, "bsp", 1, edges, {})
-    w = Sweeper(grid, prog)
+    w = Sweeper(None, prog, vertices)
     state, trace, m = w.start(), [], edges.count()
-    cols = {c: F.col(c) for c in ("src", "dst", *prog.edge_cols)}
+    names = [f"m_{k}" for k in prog.acc]
     for t in range(iters):
-        msgs = edges.join(w.source(state), "src")
-        msgs = saved(msgs.select(F.col("dst").alias("_dst"), *(c.alias(f"m_{k}") for k, c in prog.message(w.x(), w.attrs(), cols, t).items())), "updates")
-        agg = msgs.groupBy("_dst").agg(*(prog.agg(F.col(f"m_{k}")).alias(f"m_{k}") for k in prog.acc))
-        s = state.join(agg, F.col("id") == F.col("_dst"), "left").drop("_dst")
-        s = s.withColumns({f"n_{f}": c for f, c in w.applied(w.x(), {k: F.col(f"m_{k}") for k in prog.acc}).items()})
-        state, _ = w.put(s.select(*w.base(), *(F.col(f"n_{f}").alias(f"x_{f}") for f in prog.fields)), f"updates{t}")
-        trace.append((t + 1, "edges+updates", -1, 1, 2 * m, 2 * w.n + m))
-    return RunResult(state.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields)), trace, [])
+        sent = prog.message(w.x(), w.attrs(), w.edge(), t)
+        msgs = saved(edges.join(w.source(state), "src").select(F.col("dst").alias("_dst"), *(c.alias(f"m_{k}") for k, c in sent.items())), "updates")
+        agg = msgs.groupBy("_dst").agg(*(prog.agg(F.col(c)).alias(c) for c in names))
+        state, _ = w.finished(w.beside(state, agg, names))
+        removed(w.spark, *(p.rpartition("/")[0] for p in msgs.inputFiles()[:1]))
+        w.forget()
+        trace.append((t + 1, "edges+updates", -1, 1, 2 * m, 2 * w.n))
+    return RunResult(w.values_of(state), trace, [])
 
 
 def edge_values(edges: DataFrame, vertices: DataFrame, prog: Program, iters: int = 10) -> RunResult:
     """Keeps the source's value on every edge and rewrites all edges in every iteration."""
-    grid = Grid("", vertices.withColumn("level", F.lit(0)), 1, "bsp", 1, edges, {})
-    w = Sweeper(grid, prog)
+    w = Sweeper(None, prog, vertices)
     state, trace, m = w.start(), [], edges.count()
-    e = {c: F.col(c) for c in ("src", "dst", *prog.edge_cols)}
     carried = saved(edges.join(w.source(state), "src"), "edge_values")
     for t in range(iters):
-        agg = carried.select(F.col("dst").alias("_dst"), *(c.alias(f"m_{k}") for k, c in prog.message(w.x(), w.attrs(), e, t).items())).groupBy("_dst").agg(*(prog.agg(F.col(f"m_{k}")).alias(f"m_{k}") for k in prog.acc))
-        s = state.join(agg, F.col("id") == F.col("_dst"), "left").drop("_dst")
-        s = s.withColumns({f"n_{f}": c for f, c in w.applied(w.x(), {k: F.col(f"m_{k}") for k in prog.acc}).items()})
-        state, _ = w.put(s.select(*w.base(), *(F.col(f"n_{f}").alias(f"x_{f}") for f in prog.fields)), f"values{t}")
+        state, _ = w.plain(state, [carried], t)
+        old = carried.inputFiles()[:1]
         carried = saved(edges.join(w.source(state), "src"), "edge_values")
+        removed(w.spark, *(p.rpartition("/")[0] for p in old))
+        w.forget()
         trace.append((t + 1, "edge values", -1, 1, 2 * m, 2 * w.n))
-    return RunResult(state.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields)), trace, [])
-
-
-def dynamic_shards(grid: Grid, prog: Program, iters: int = 30, rewrite_every: int = 2) -> RunResult:
-    """Reads a shard of live edges (their source changed when it was written). Where a changed source has
-    edges outside the shard, these are fetched from the full layout in the same sweep, so that values
-    stay exact; the fetched rows count as read."""
-    if not prog.frontier:
-        raise ValueError("dynamic shards take a frontier program")
-    w = Sweeper(Grid(grid.path, grid.vertices, grid.P, "bsp", 1, grid.edges, grid.rows), prog)
-    state, full = w.start(), grid.block(0)
-    live, live_rows, trace, residuals = full, grid.count(0), [], []
-    inside, active = state.select("id"), None
-    for t in range(iters):
-        edges, rows = live, live_rows
-        if active is not None:
-            missing = active.join(inside, "id", "left_anti")
-            fetched = saved(full.join(missing.select(F.col("id").alias("src")), "src", "left_semi").select(*full.columns), "fetched")
-            extra = fetched.count()
-            if extra:
-                edges, rows = live.select(*full.columns).union(fetched), rows + extra
-        old = state
-        state, seen = w.plain(state, edges, t, None)
-        trace.append((t + 1, "live", -1, grid.P, rows, w.k * w.n))
-        residuals.append((t + 1, float(seen.get("delta") or 0) / max(1, w.n), int(seen.get("changed") or 0)))
-        if not seen.get("changed"):
+    return RunResult(w.values_of(state), trace, [])
+
+
+def shard(grid: Grid, live: DataFrame, chunks: list[int]) -> Grid:
+    """The grid with a full layout of the edges of live(id) alone; sources lie in `chunks`."""
+    e = grid.read(0, None, chunks).withColumn("_s", F.coalesce("src", "k")).join(live.select(F.col("id").alias("_s")).hint("shuffle_hash"), "_s", "left_semi").drop("_s")
+    table = append_buckets(e, "k", grid.buckets, PARTS, "edges_live")
+    rows = {k: n for k, n in grid.rows.items() if k[0] > 0}
+    return replace(grid, primary=table, rows=rows | manifest(e.sparkSession, table))
+
+
+def dynamic_shards(grid: Grid, prog: Program, iters: int | None = None, shadow_every: int = 3, max_iters: int = 10_000) -> RunResult:
+    """Iterations over a shrinking shard of live edges, on a grid of any mode.
+
+    A shadow iteration reads the full layout; then the edges of the sources that it changed become the live
+    shard, and the next shadow_every - 1 iterations (or cycles, with look-ahead) read that alone. What a source
+    outside of it would send is delayed until the next shadow: select programs send their latest value then, sum
+    programs what they have gathered (prog.unsent). Ends with a shadow that changes nothing, or after `iters`.
+
+    On a grid with look-ahead, full sweeps are dynamic and the residual layout stays as it is; shadows are
+    always full sweeps, so that the loading serves both iterations. That takes a select program, since a
+    delayed part of a sum would be sent on forward edges only."""
+    if not prog.frontier or prog.combine == "sum" and (grid.mode != "bsp" or not prog.unsent):
+        raise ValueError("dynamic shards take a frontier program, with look-ahead a select program")
+    w = Sweeper(grid, prog)
+    if w.D > 2:
+        raise ValueError("dynamic shards look ahead to the next iteration only")
+    w.chunks = True
+    state, live, meter = w.start(), None, Meter(w.spark)
+    ids, trace, residuals, since, t = None, [], [], shadow_every, 0
+    while iters is None or t < iters:
+        if t >= max_iters:
+            raise NotStable(f"values still change after {max_iters} iterations")
+        shadow = since >= shadow_every or live is None
+        since = 1 if shadow else since + 1
+        w.grid, old = grid if shadow else live, state
+        g, name = w.grid, "shadow" if shadow else "live"
+        if w.D == 1:
+            state, seen = w.plain(state, w.parts(0, None, None, state), t)
+            trace.append((t + 1, name, -1, g.blocks(0), *meter.step(*g.size(0))))
+            if not shadow and prog.unsent:
+                state, _ = w.put(_gathered(state, old, ids, prog))
+                meter.step(0, 0)
+            sums = [seen]
+        else:
+            done, sums, prev = {}, [], w.by_chunk(state)
+            for j in range(g.P):
+                done[j], seen = w.column(j, prev, done, t, None)
+                sums.append(seen)
+            trace.append((t + 1, name, -1, g.blocks(0), *meter.step(*g.size(0))))
+            after = w.rolled(done)
+            state, seen = w.plain(after, w.parts(1, None, None, after), t + 1, 1)
+            sums.append(seen)
+            trace.append((t + 2, "residual", -1, g.blocks(1), *meter.step(*g.size(1))))
+        changed = sum(x.get("changed") or 0 for x in sums)
+        t += w.D
+        residuals.append((t, float(sum(x.get("delta") or 0.0 for x in sums)) / max(1, w.n), int(changed)))
+        if not changed and shadow:
             break
-        j = state.alias("n").join(old.alias("o"), "id")
-        new, was = ({f: F.col(f"{k}.x_{f}") for f in prog.fields} for k in ("n", "o"))
-        active = saved(j.where(prog.changed(new, was)).select("id"), "active")
-        if (t + 1) % rewrite_every == 0:
-            live = saved(full.join(active.select(F.col("id").alias("src")), "src", "left_semi").select(*full.columns), "live")
-            live_rows, inside = live.count(), active
-    return RunResult(state.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields)), trace, residuals)
+        if not changed:
+            since = shadow_every  # all that is left was delayed
+        elif shadow:
+            new, was = ({f: F.col(f"{k}x_{f}") for f in prog.fields} for k in ("", "o_"))
+            before = old.select("id", *(F.col(f"x_{f}").alias(f"o_x_{f}") for f in prog.fields))
+            ids = saved(state.join(before.hint("shuffle_hash"), "id").where(prog.changed(new, was)).select("id", "chunk"), "live")
+            if live:
+                drop_table(w.spark, live.primary)
+            chunks = sorted({c for x in sums for c in x.get("chunks") or ()})
+            meter.step(0, 0)
+            live = shard(grid, ids, chunks)
+            trace.append((t, "rewritten", -1, live.blocks(0), meter.step(*grid.size(0, None, chunks))[0], 0))
+        w.grid = grid
+        w.forget()
+    if live:
+        drop_table(w.spark, live.primary)
+    return RunResult(w.values_of(state), trace, residuals)
+
+
+def _gathered(state: DataFrame, old: DataFrame, live: DataFrame, prog: Program) -> DataFrame:
+    """state, where vertices without live edges add what they couldn't send to what they will."""
+    was = old.select("id", *(F.col(f"x_{f}").alias(f"o_{f}") for f in prog.unsent))
+    s = state.join(was.hint("shuffle_hash"), "id").join(live.select("id", F.lit(True).alias("_live")).hint("shuffle_hash"), "id", "left")
+    return s.withColumns({f"x_{f}": F.when(F.col("_live"), F.col(f"x_{f}")).otherwise(F.col(f"x_{f}") + F.col(f"o_{f}")) for f in prog.unsent}).select(*state.columns)
 
 
 def multipass_async(grid: Grid, prog: Program) -> RunResult:
@@ -101,14 +155,37 @@ def multipass_async(grid: Grid, prog: Program) -> RunResult:
     return run_async(grid, prog, local_rounds=-1)
 
 
-def summary_guided_async(grid: Grid, prog: Program, source_chunk: int) -> RunResult:
-    """Column order by shortest distances on the graph of chunks, whose edges are the lightest of each block (P * P rows)."""
-    light = {(r.src_chunk, r.dst_chunk): float(r.w) for r in grid.block(0).groupBy("src_chunk", "dst_chunk").agg(F.min("w").alias("w")).collect()}
-    dist = {i: (0.0 if i == source_chunk else float("inf")) for i in range(grid.P)}
-    for _ in range(grid.P):
-        for (i, j), w in light.items():
-            dist[j] = min(dist[j], dist[i] + w)
-    return run_async(grid, prog, order=sorted(range(grid.P), key=lambda j: (dist[j], j)))
+def summary_guided_async(grid: Grid, prog: Program, source: int, each: int = 16) -> RunResult:
+    """Starts from the exact solution on a summary: the `each` lightest edges of every block (P * P * each real
+    edges, so distances over them are bounds) and processes columns in the order in which the summary reaches them.
+    For shortest paths."""
+    e = grid.block(0).select("src_chunk", "dst_chunk", "src", "dst", "w")
+    rows = [tuple(r) for r in _lightest(e, each).collect()]
+    dist, chunk = {source: 0.0}, {}
+    for _ in range(len(rows)):
+        moved = False
+        for i, j, u, v, w in rows:
+            chunk[u], chunk[v] = i, j
+            if u in dist and dist[u] + w < dist.get(v, float("inf")):
+                dist[v] = dist[u] + w
+                moved = True
+        if not moved:
+            break
+    near = {}
+    for v, d in dist.items():
+        if v in chunk:
+            near[chunk[v]] = min(near.get(chunk[v], float("inf")), d)
+    start = grid.vertices.sparkSession.createDataFrame([(v, float(d)) for v, d in dist.items()], "id long, d double")
+    return run_async(grid, prog, order=sorted(range(grid.P), key=lambda j: (near.get(j, float("inf")), j)), start=start)
+
+
+def _lightest(e: DataFrame, each: int) -> DataFrame:
+    """The lightest edges of every block: the largest lists that leave a task have `each` entries."""
+    from pyspark.sql.window import Window
+
+    # Spark cuts rank filters within each task before the shuffle
+    w = Window.partitionBy("src_chunk", "dst_chunk").orderBy("w", "src", "dst")
+    return e.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= each).drop("_r")
 
 
 CAPABILITIES = [
@@ -126,7 +203,3 @@ CAPABILITIES = [
 
 def capabilities(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame(CAPABILITIES, "engine string, reorders boolean, future_values boolean, synchronous boolean, select_programs boolean")
-
-
-def scratch_of(spark: SparkSession) -> str:
-    return scratch(spark, "baseline")

@@ -1,21 +1,33 @@
 """Iterations over a grid: synchronous with look-ahead, and asynchronous for select programs.
 
-A full sweep goes through the columns in order. A column is one pruned scan, one join with the
-states and one aggregation that yields, in one shuffle, this iteration's aggregate and the parts of
-later iterations' aggregates whose source values are already final. After a full sweep come
-distance - 1 residual sweeps, each one job over a smaller layout whose aggregates start from those parts.
-States are written to the shared folder after every column or sweep."""
+A full sweep goes through the columns in order. A column is one scan of its blocks: every source meets
+its old value and, if its chunk is done, the new ones, and one aggregation yields, in one shuffle of partial
+sums by target, this iteration's aggregate and the parts of later iterations' aggregates. The diagonal block
+is held while its column lasts and sends its chunk's new values from there. After a full sweep come distance - 1
+residual sweeps, each one job over a smaller layout whose aggregates start from those parts.
+
+States are written to the shared folder after every column or sweep, so a lost executor costs a task. They
+lie by chunk in the hash buckets of the edges' sources, so that a column reads the chunks it has blocks of
+and no edge moves. What was read is taken from the scans' own counters."""
 
 from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+from pyspark import StorageLevel
 from pyspark.sql import Column, DataFrame, Observation
 from pyspark.sql import functions as F
 
 from ..functions.programs import Program
-from ..sources.tables import scratch
+from ..sources.tables import append_buckets, drop_table, removed, scratch
 from .layout import Grid
+from .meter import Meter
+
+TRACE = "iter int, layout string, col int, blocks long, edges_read long, vertices_read long"
+
+
+class NotStable(RuntimeError):
+    """A run was to end in a fixpoint but reached its largest number of sweeps before."""
 
 
 @dataclass
@@ -24,21 +36,30 @@ class RunResult:
     trace: list[tuple]
     residuals: list[tuple]
     history: list[tuple] = field(default_factory=list)
+    cases: list[tuple] = field(default_factory=list)
 
     def trace_df(self) -> DataFrame:
-        """(iter, layout, col, blocks, edges_read, vertices_moved) of each column or sweep."""
-        return self.state.sparkSession.createDataFrame(self.trace, "iter int, layout string, col int, blocks long, edges_read long, vertices_moved long")
+        """What each column or sweep read and wrote: rows of edges and of states, as the scans counted them."""
+        return self.state.sparkSession.createDataFrame(self.trace, TRACE)
 
     def residuals_df(self) -> DataFrame:
         return self.state.sparkSession.createDataFrame(self.residuals, "iter int, mean_abs_delta double, active long")
 
+    def cases_df(self) -> DataFrame:
+        """Blocks of each full sweep by whether they are needed now and in the residual sweep."""
+        return self.state.sparkSession.createDataFrame(self.cases, "iter int, now boolean, next boolean, blocks long")
+
 
 class Sweeper:
-    def __init__(self, grid: Grid, prog: Program, k: int = 2):
-        self.grid, self.prog, self.k = grid, prog, k
-        self.D = 1 if grid.mode == "bsp" else grid.distance
-        self.spark = grid.vertices.sparkSession
-        self.n = grid.vertices.count()
+    def __init__(self, grid: Grid | None, prog: Program, vertices: DataFrame | None = None):
+        self.grid, self.prog = grid, prog
+        self.vertices = grid.vertices if grid else vertices.withColumns({"level": F.lit(0), "hub": F.lit(False)})
+        self.D = grid.distance if grid and grid.mode != "bsp" else 1
+        self.spark = self.vertices.sparkSession
+        self.n = self.vertices.count()
+        self.written: list[str] = []  # tables or paths of states, the latest last
+        self.hubs = ("hub",) if grid and grid.count(0, hub=True) else ()
+        self.chunks = False  # whether to observe which chunks changed
         if prog.combine not in ("sum", "min", "max"):
             raise ValueError("combine must be sum, min or max")
 
@@ -56,42 +77,100 @@ class Sweeper:
         return {c: F.col(c) for c in self.prog.attrs}
 
     def base(self) -> list[str]:
-        return ["id", "chunk", "level", *self.prog.attrs]
+        return ["id", "chunk", "hub", "level", *self.prog.attrs]
+
+    def ahead(self) -> list[str]:
+        return [f"a{d}_{k}" for d in range(1, self.D) for k in self.prog.acc]
 
     def start(self) -> DataFrame:
-        v = self.prog.init(self.grid.vertices)
+        v = self.prog.init(self.vertices)
         v = v.select(*self.base(), *(F.col(f).cast("double").alias(f"x_{f}") for f in self.prog.fields))
-        return self.put(v.withColumns({f"a{d}_{k}": F.lit(None).cast("double") for d in range(1, self.D) for k in self.prog.acc}), "start")[0]
+        return self.put(v.withColumns({c: F.lit(None).cast("double") for c in self.ahead()}))[0]
 
-    def put(self, df: DataFrame, name: str) -> tuple[DataFrame, dict]:
-        """Write df, which may have _delta and _changed, and return it with the sums that the write observed."""
-        seen = {}
-        path = scratch(self.spark, f"state_{name}")
+    def sums(self) -> list[Column]:
+        one = [F.sum("_delta").alias("delta"), F.count_if("_changed").alias("changed")]
+        return one + ([F.collect_set(F.when(F.col("_changed"), F.col("chunk"))).alias("chunks")] if self.chunks else [])
+
+    def put(self, df: DataFrame, chunked: bool = True) -> tuple[DataFrame, dict]:
+        """Write df, which may have _delta and _changed, to the shared folder: the state, and the sums that the write
+        observed. chunked: its chunks will be read by themselves."""
+        o = None
         if "_delta" in df.columns:
             o = Observation()
-            df = df.observe(o, F.sum("_delta").alias("delta"), F.count_if("_changed").alias("changed"), F.bit_or(F.when(F.col("_changed"), F.expr("shiftleft(1L, chunk)"))).alias("chunks"))
-            df.write.parquet(path)
-            seen = o.get
-            df = df.drop("_delta", "_changed")
+            df = df.observe(o, *self.sums()).drop("_delta", "_changed")
+        if self.grid:
+            self.written.append(append_buckets(df, "id", self.grid.buckets, (*(("chunk",) if chunked else ()), *self.hubs), "state"))
+            back = self.spark.table(self.written[-1]).select(*df.columns)
         else:
-            df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path).select(*df.columns), seen
+            self.written.append(scratch(self.spark, "state"))
+            df.write.parquet(self.written[-1])
+            back = self.spark.read.schema(df.schema).parquet(self.written[-1])
+        return back, o.get if o else {}
+
+    def forget(self, keep: int = 1) -> None:
+        """Delete all states but the latest."""
+        while len(self.written) > keep:
+            old = self.written.pop(0)
+            drop_table(self.spark, old) if self.grid else removed(self.spark, old)
 
     def source(self, state: DataFrame, ahead: int = 0) -> DataFrame:
-        cols = ["id", *(c for c in self.prog.attrs), *(f"x_{f}" for f in self.prog.fields), *(f"y{d}_{f}" for d in range(1, ahead + 1) for f in self.prog.fields)]
-        return state.select(F.col("id").alias("src"), *cols[1:])
-
-    def messages(self, edges: DataFrame, source: DataFrame, values: dict[str, dict], t: int, conditions: dict[str, Column]) -> DataFrame:
-        """One aggregation: for each prefix the combined messages of its values, under its condition."""
-        prog = self.prog
-        need = ["src", "dst", "depth", *prog.edge_cols]
-        e = {c: F.col(c) for c in ("src", "dst", *prog.edge_cols)}
-        aggs = []
-        for i, (prefix, vals) in enumerate(values.items()):
-            # values t iterations on belong to messages of iteration t + i
-            for k, m in prog.message(vals, self.attrs(), e, t + i).items():
-                aggs.append(prog.agg(F.when(conditions[prefix], m) if prefix in conditions else m).alias(f"{prefix}_{k}"))
-        return edges.select(*need).join(source, "src").groupBy(F.col("dst").alias("_dst")).agg(*aggs)
+        cols = [*self.prog.attrs, *(f"x_{f}" for f in self.prog.fields), *(f"y{d}_{f}" for d in range(1, ahead + 1) for f in self.prog.fields)]
+        return state.select(F.col("id").alias("src"), *cols)
+
+    def values_of(self, state: DataFrame) -> DataFrame:
+        return state.select("id", *(F.col(f"x_{f}").alias(f) for f in self.prog.fields))
+
+    def edge(self) -> dict:
+        return {c: F.col(c) for c in ("src", "dst", *self.prog.edge_cols)}
+
+    def parts(self, layout: int, dst: int | None, srcs: list[int] | None, state: DataFrame, ahead: int = 0, held: dict | None = None) -> list[DataFrame]:
+        """Lists of edges beside their sources' values: bucket by bucket, hubs by a broadcast of their few rows."""
+        out = []
+        for hub in (False, True):
+            if self.grid.count(layout, dst, srcs, hub):
+                e = held[hub] if held else self.edges(layout, dst, srcs, hub)
+                s = self.source(state.where(F.col("hub") == hub), ahead)
+                out.append(e.join(F.broadcast(s) if hub else s.hint("shuffle_hash"), "src"))
+        return out
+
+    def edges(self, layout: int, dst: int | None, srcs: list[int] | None, hub: bool) -> DataFrame:
+        depth = ("depth",) if self.deep() else ()
+        return self.grid.part(layout, dst, srcs, hub, (*depth, *self.prog.edge_cols))
+
+    def deep(self) -> bool:
+        """Whether a block's edges differ in how far ahead they reach; else a source's new value says it all."""
+        return self.grid.mode == "strict" or self.D > 2
+
+    def combined(self, pairs: list[tuple[DataFrame, dict[str, tuple]]]) -> DataFrame | None:
+        """One aggregation by target: pairs of rows and, for each prefix, (values, iteration, condition or None).
+        dst is one target, or an array of them beside arrays of the edges' columns."""
+        prog, prefixes, rows = self.prog, [], None
+        for _, sends in pairs:
+            prefixes += [p for p in sends if p not in prefixes]
+        for df, sends in pairs:
+            lists = df.schema["dst"].dataType.typeName() == "array"
+            if lists and not prog.uniform:  # what goes along an edge hangs on the edge
+                df = df.select("*", F.posexplode("dst").alias("_i", "_dst")).drop("dst").withColumnRenamed("_dst", "dst").withColumns({c: F.col(c)[F.col("_i")] for c in prog.edge_cols})
+            cols = []
+            for p in prefixes:
+                if p in sends:
+                    values, t, when = sends[p]
+                    m = prog.message(values, self.attrs(), self.edge(), t)
+                    m = {k: F.when(when, m[k]) if when is not None else m[k] for k in prog.acc}
+                    cols += [(F.coalesce(m[k], F.lit(0.0)) if prog.combine == "sum" else m[k]).cast("double").alias(f"{p}_{k}") for k in prog.acc]
+                else:
+                    cols += [F.lit(None).cast("double").alias(f"{p}_{k}") for k in prog.acc]
+            one = df.select(F.explode("dst").alias("_dst") if lists and prog.uniform else F.col("dst").alias("_dst"), *cols)
+            rows = one if rows is None else rows.union(one)
+        if rows is None:
+            return None
+        return rows.groupBy("_dst").agg(*(prog.agg(F.col(f"{p}_{k}")).alias(f"{p}_{k}") for p in prefixes for k in prog.acc))
+
+    def beside(self, s: DataFrame, m: DataFrame | None, names: list[str]) -> DataFrame:
+        """s with the aggregates of its ids, null where there are none; all of `names` are there."""
+        if m is not None:
+            s = s.join(m.hint("shuffle_hash"), F.col("id") == F.col("_dst"), "left").drop("_dst")
+        return s.withColumns({c: F.lit(None).cast("double") for c in names if m is None or c not in m.columns})
 
     def applied(self, old: dict, total: dict) -> dict:
         return self.prog.apply(old, total, self.attrs())
@@ -99,146 +178,187 @@ class Sweeper:
     def flagged(self, df: DataFrame, new: dict, old: dict) -> DataFrame:
         return df.withColumns({"_delta": self.prog.delta(new, old), "_changed": self.prog.changed(new, old)})
 
-    def plain(self, state: DataFrame, edges: DataFrame, t: int, offset: int | None) -> tuple[DataFrame, dict]:
+    def plain(self, state: DataFrame, parts: list[DataFrame], t: int, offset: int | None = None, chunked: bool = True) -> tuple[DataFrame, dict]:
         """One sweep in one job: with offset, aggregates start from what was made ahead for it."""
-        m = self.messages(edges, self.source(state), {"m": self.x()}, t, {})
-        s = state.join(m, F.col("id") == F.col("_dst"), "left").drop("_dst")
+        m = self.combined([(p, {"m": (self.x(), t, None)}) for p in parts])
+        return self.finished(self.beside(state, m, [f"m_{k}" for k in self.prog.acc]), offset, chunked)
+
+    def finished(self, s: DataFrame, offset: int | None = None, chunked: bool = True) -> tuple[DataFrame, dict]:
+        """The state after an iteration whose aggregates m stand beside the old one."""
         total = {k: self.prog.merge(F.col(f"a{offset}_{k}") if offset else None, F.col(f"m_{k}")) for k in self.prog.acc}
-        new = self.applied(self.x(), total)
-        s = s.withColumns({f"n_{f}": c for f, c in new.items()})
-        fresh = {f: F.col(f"n_{f}") for f in self.prog.fields}
-        s = self.flagged(s, fresh, self.x())
-        keep = [F.col(c) for c in self.base()] + [F.col(f"n_{f}").alias(f"x_{f}") for f in self.prog.fields] + [F.col(f"a{d}_{k}") for d in range(1, self.D) for k in self.prog.acc]
-        return self.put(s.select(*keep, "_delta", "_changed"), f"sweep{t}")
-
-    def column(self, j: int, prev: DataFrame, done: list[DataFrame], t: int, srcs: list[int] | None) -> tuple[DataFrame, dict]:
+        s = s.withColumns({f"n_{f}": c for f, c in self.applied(self.x(), total).items()})
+        s = self.flagged(s, {f: F.col(f"n_{f}") for f in self.prog.fields}, self.x())
+        later = [f"a{d}_{k}" for d in range((offset or 0) + 1, self.D) for k in self.prog.acc] if offset else []
+        s = s.select(*self.base(), *(F.col(f"n_{f}").alias(f"x_{f}") for f in self.prog.fields), *later, "_delta", "_changed")
+        return self.put(s, chunked)
+
+    def column(self, j: int, prev: dict[int, DataFrame], done: dict[int, DataFrame], t: int, srcs: list[int] | None) -> tuple[DataFrame, dict]:
         """Column j of a full sweep: (states of chunk j with y and a, what was observed)."""
         D, prog, grid = self.D, self.prog, self.grid
         ys = [f"y{d}_{f}" for d in range(1, D) for f in prog.fields]
-        view = self.source(prev.where(F.col("chunk") >= j).withColumns({c: F.lit(None).cast("double") for c in ys}), D - 1)
-        for s in done:
-            view = view.union(self.source(s, D - 1))
-        values = {"m": self.x()} | {f"b{d}": self.y(d) for d in range(1, D)}
-        m = self.messages(grid.block(0, j, srcs), view, values, t, {f"b{d}": F.col("depth") >= d for d in range(1, D)})
-        s = prev.where(F.col("chunk") == j).drop(*(f"a{d}_{k}" for d in range(1, D) for k in prog.acc)).join(m, F.col("id") == F.col("_dst"), "left").drop("_dst")
+        mine = [i for i in grid.sources(0, j) if srcs is None or i in srcs]
+        held = {}
+        if grid.mode == "fdla" and j in mine:  # the diagonal is read once and held until its chunk is final
+            held = {hub: self.edges(0, j, [j], hub).persist(StorageLevel.MEMORY_AND_DISK) for hub in (False, True) if grid.count(0, j, [j], hub)}
+        ahead = [i for i in mine if i < j]
+        sends = {"m": (self.x(), t, None)}
+        if ahead:
+            sends |= {f"b{d}": (self.y(d), t + d, F.col("depth") >= d if self.deep() else None) for d in range(1, D)}
+        others = [i for i in mine if i not in (j,) or not held]
+        pairs = []
+        if others:
+            none = {c: F.lit(None).cast("double") for c in ys}
+            cols = ["id", "hub", *prog.attrs, *(f"x_{f}" for f in prog.fields), *(ys if ahead else [])]
+            view = None
+            for i in others:
+                one = (done[i] if i < j else prev[i].withColumns(none)).select(*cols)
+                view = one if view is None else view.union(one)
+            pairs += [(p, sends) for p in self.parts(0, j, others, view, D - 1 if ahead else 0)]
+        if held:
+            pairs += [(p, {"m": sends["m"]}) for p in self.parts(0, j, [j], prev[j], 0, held)]
+        m = self.combined(pairs)
+        acc = [f"{p}_{k}" for p in ("m", *(f"b{d}" for d in range(1, D))) for k in prog.acc]
+        s = self.beside(prev[j].drop(*self.ahead()), m, acc)
         new = self.applied(self.x(), {k: F.col(f"m_{k}") for k in prog.acc})
-        s = s.withColumns({f"y1_{f}": c for f, c in new.items()}).withColumnsRenamed({f"b{d}_{k}": f"a{d}_{k}" for d in range(1, D) for k in prog.acc})
-        held = []
+        s = s.withColumns({f"y1_{f}": c for f, c in new.items()} | {f"a{d}_{k}": F.col(f"b{d}_{k}") for d in range(1, D) for k in prog.acc}).drop(*acc)
+        steps = []
         for d in range(1, D):
-            if grid.mode == "fdla" and (srcs is None or j in srcs):
-                s = s.persist()
-                held.append(s)
-                src = s.select(F.col("id").alias("src"), *prog.attrs, *(f"y{d}_{f}" for f in prog.fields))
-                extra = self.messages(grid.block(0, j, [j]).where(F.col("depth") >= d), src, {"c": self.y(d)}, t + d, {})
-                s = s.join(extra, F.col("id") == F.col("_dst"), "left").drop("_dst")
+            if held:
+                s = s.persist(StorageLevel.MEMORY_AND_DISK)
+                steps.append(s)
+                send = {"c": (self.y(d), t + d, F.col("depth") >= d if self.deep() else None)}
+                view = s.select("id", "hub", *prog.attrs, *(f"x_{f}" for f in prog.fields), *(f"y{i}_{f}" for i in range(1, d + 1) for f in prog.fields))
+                extra = self.combined([(p, send) for p in self.parts(0, j, [j], view, d, held)])
+                s = self.beside(s, extra, [])
                 s = s.withColumns({f"a{d}_{k}": prog.merge(F.col(f"a{d}_{k}"), F.col(f"c_{k}")) for k in prog.acc}).drop(*(f"c_{k}" for k in prog.acc))
             if d < D - 1:
-                ahead = self.applied(self.y(d), self.a(d))
-                s = s.withColumns({f"y{d + 1}_{f}": F.when(F.col("level") >= d, c) for f, c in ahead.items()})
+                s = s.withColumns({f"y{d + 1}_{f}": F.when(F.col("level") >= d, c) for f, c in self.applied(self.y(d), self.a(d)).items()})
         s = self.flagged(s, self.y(1), self.x())
-        keep = [*self.base(), *(f"x_{f}" for f in prog.fields), *ys, *(f"a{d}_{k}" for d in range(1, D) for k in prog.acc)]
-        out = self.put(s.select(*keep, "_delta", "_changed"), f"sweep{t}_{j}")
-        for h in held:
+        out = self.put(s.select(*self.base(), *(f"x_{f}" for f in prog.fields), *ys, *self.ahead(), "_delta", "_changed"), False)
+        for h in [*steps, *held.values()]:
             h.unpersist()
         return out
 
-    def rolled(self, done: list[DataFrame]) -> DataFrame:
-        out = done[0]
-        for s in done[1:]:
-            out = out.union(s)
-        return out.select(*self.base(), *(F.col(f"y1_{f}").alias(f"x_{f}") for f in self.prog.fields), *(f"a{d}_{k}" for d in range(1, self.D) for k in self.prog.acc))
+    def by_chunk(self, state: DataFrame) -> dict[int, DataFrame]:
+        return {j: state.where(F.col("chunk") == j) for j in range(self.grid.P)}
+
+    def rolled(self, done: dict[int, DataFrame]) -> DataFrame:
+        """What a full sweep made, as the state of the next iteration."""
+        out = None
+        for s in done.values():
+            s = s.select(*self.base(), *(F.col(f"y1_{f}").alias(f"x_{f}") for f in self.prog.fields), *self.ahead())
+            out = s if out is None else out.union(s)
+        return out
 
 
-def run(grid: Grid, prog: Program, iters: int = 10, tol: float | None = None, gate: bool = False, history: bool = False, until_stable: bool = False) -> RunResult:
+def run(grid: Grid, prog: Program, iters: int = 10, tol: float | None = None, gate: bool = False, history: bool = False, until_stable: bool = False, measured: bool = False) -> RunResult:
     """Synchronous iterations; every iteration's values equal those of plain bulk-synchronous execution.
 
     gate skips blocks without a changed source, for frontier programs. A block that was skipped in a full
     sweep but is needed in the residual sweep is read from the full layout. tol stops at a mean absolute
-    change, until_stable when nothing changed."""
+    change; until_stable when nothing changed, and raises NotStable if that takes more than iters. With
+    `measured` the trace holds what the scans counted, else the counts of the manifest."""
     if gate and not (prog.frontier and grid.distance <= 2):
         raise ValueError("gating takes a frontier program and distance 2")
     w = Sweeper(grid, prog)
-    if gate and grid.P > 62:
-        raise ValueError("gating keeps chunks in 62 bits")
+    w.chunks = gate
     state = w.start()
-    trace, residuals, kept = [], [], []
+    meter = Meter(w.spark, measured)
+    trace, residuals, kept, cases = [], [], [], []
     full = list(range(grid.P))
-    active, before = full, full  # chunks that changed in the last iteration, and in the one before
+    active, before, stable = full, full, False  # chunks that changed in the last iteration, and in the one before
     for t in range(iters):
         r = t % w.D
         srcs = active if gate else None
+
+        def note(layout, col, blocks, size):
+            trace.append((t + 1, layout, col, blocks, *meter.step(*size)))
+
         if w.D == 1:
-            after, seen = w.plain(state, grid.block(0, None, srcs), t, None)
-            trace.append((t + 1, "full", -1, grid.blocks(0, None, srcs), grid.count(0, None, srcs), w.k * w.n))
+            after, seen = w.plain(state, w.parts(0, None, srcs, state), t, None, False)
+            note("full", -1, grid.blocks(0, None, srcs), grid.size(0, None, srcs))
             sums = [seen]
         elif r == 0:
-            done, sums = [], []
+            done, sums, prev = {}, [], w.by_chunk(state)
             for j in full:
-                s, seen = w.column(j, state, done, t, srcs)
-                done.append(s)
+                done[j], seen = w.column(j, prev, done, t, srcs)
                 sums.append(seen)
-                trace.append((t + 1, "full", j, grid.blocks(0, j, srcs), grid.count(0, j, srcs), w.k * w.n if j == grid.P - 1 else 0))
+                note("full", j, grid.blocks(0, j, srcs), grid.size(0, j, srcs))
             after = w.rolled(done)
         else:
-            edges, blocks, rows = grid.block(r), grid.blocks(r), grid.count(r)
             if gate:
                 again, late = [i for i in active if i in before], [i for i in active if i not in before]
-                edges = grid.block(r, None, again).union(grid.block(0, None, late))
-                blocks, rows = grid.blocks(r, None, again) + grid.blocks(0, None, late), grid.count(r, None, again) + grid.count(0, None, late)
-            after, seen = w.plain(state, edges, t, r)
-            trace.append((t + 1, "residual", -1, blocks, rows, w.k * w.n))
+                parts = w.parts(r, None, again, state) + w.parts(0, None, late, state)
+                blocks, size = grid.blocks(r, None, again) + grid.blocks(0, None, late), [a + b for a, b in zip(grid.size(r, None, again), grid.size(0, None, late))]
+            else:
+                parts, blocks, size = w.parts(r, None, None, state), grid.blocks(r), grid.size(r)
+            after, seen = w.plain(state, parts, t, r)
+            note("residual", -1, blocks, size)
             sums = [seen]
-        bits = 0
-        for x in sums:
-            bits |= x.get("chunks") or 0
-        before, active = active, [i for i in full if bits >> i & 1] if grid.P <= 62 else full
+        before, active = active, sorted({c for x in sums for c in x.get("chunks") or ()})
+        if gate and r == 0 and w.D > 1:
+            for now in (True, False):
+                for then in (True, False):
+                    cases.append((t + 1, now, then, grid.blocks(0, None, [i for i in full if (i in before) == now and (i in active) == then])))
         state = after
         change, count = sum(x.get("delta") or 0.0 for x in sums) / max(1, w.n), sum(x.get("changed") or 0 for x in sums)
         residuals.append((t + 1, float(change), int(count)))
         if history:
-            kept.append((t + 1, state))
-        if tol is not None and change <= tol or until_stable and not count:
+            kept.append((t + 1, w.values_of(state)))
+        elif w.D == 1 or r > 0:
+            w.forget()
+        stable = not count
+        if tol is not None and change <= tol or until_stable and stable:
             break
-    values = state.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields))
-    return RunResult(values, trace, residuals, [(i, s.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields))) for i, s in kept])
+    if until_stable and not stable:
+        raise NotStable(f"values still change after {iters} iterations")
+    return RunResult(w.values_of(state), trace, residuals, kept, cases)
 
 
-def run_async(grid: Grid, prog: Program, local_rounds: int = 0, order: list[int] | None = None, max_sweeps: int = 100) -> RunResult:
+def run_async(grid: Grid, prog: Program, local_rounds: int = 0, order: list[int] | None = None, max_sweeps: int = 10_000, start: DataFrame | None = None, measured: bool = False) -> RunResult:
     """Select programs only: one value column, updates are seen at once by later columns; local_rounds
-    repeats the diagonal block (-1: until it stands still). Ends after a sweep without a change."""
+    repeats the diagonal block (-1: until it stands still). Ends after a sweep without a change, and raises
+    NotStable if there is none. start(id, d) may hold bounds that are known beforehand."""
     if prog.combine not in ("min", "max"):
         raise ValueError("asynchronous runs take min or max programs")
     w = Sweeper(grid, prog)
     w.D = 1
     whole = w.start()
-    states = {j: whole.where(F.col("chunk") == j) for j in range(grid.P)}
+    if start is not None:
+        f, pick = prog.fields[0], F.least if prog.combine == "min" else F.greatest
+        whole, _ = w.put(whole.join(start.select("id", F.col(f).alias("_b")), "id", "left").withColumn(f"x_{f}", pick(f"x_{f}", "_b")).select(*whole.columns))
+    states, held = w.by_chunk(whole), {}
+    meter = Meter(w.spark, measured)
     trace, residuals = [], []
 
-    def step(j, view, edges, t):
-        m = w.messages(edges, w.source(view), {"m": w.x()}, t, {})
-        s = states[j].join(m, F.col("id") == F.col("_dst"), "left").drop("_dst")
-        s = s.withColumns({f"n_{f}": c for f, c in w.applied(w.x(), {k: F.col(f"m_{k}") for k in prog.acc}).items()})
-        fresh = {f: F.col(f"n_{f}") for f in prog.fields}
-        s = w.flagged(s, fresh, w.x())
-        return w.put(s.select(*w.base(), *(F.col(f"n_{f}").alias(f"x_{f}") for f in prog.fields), "_delta", "_changed"), f"async{t}_{j}")
+    def step(j, srcs, t):
+        view = None
+        for i in srcs:
+            view = states[i] if view is None else view.union(states[i])
+        after, seen = w.plain(states[j], w.parts(0, j, srcs, view) if srcs else [], t, None, False)
+        if j in held:  # nothing reads what this chunk had before
+            drop_table(w.spark, held[j])
+            w.written.remove(held[j])
+        held[j], states[j] = w.written[-1], after
+        return seen
 
     for t in range(max_sweeps):
         changed = 0
         for j in order or range(grid.P):
-            view = states[0]
-            for i in range(1, grid.P):
-                view = view.union(states[i])
-            states[j], seen = step(j, view, grid.block(0, j), t)
-            trace.append((t + 1, "full", j, grid.blocks(0, j), grid.count(0, j), w.k * w.n // grid.P))
+            seen = step(j, grid.sources(0, j), t)
+            trace.append((t + 1, "full", j, grid.blocks(0, j), *meter.step(*grid.size(0, j))))
             changed += seen.get("changed") or 0
             rounds = 0
             while seen.get("changed") and (local_rounds < 0 or rounds < local_rounds) and grid.count(0, j, [j]):
-                states[j], seen = step(j, states[j], grid.block(0, j, [j]), t)
+                seen = step(j, [j], t)
                 rounds += 1
+            meter.step(0, 0)
         residuals.append((t + 1, float(changed), int(changed)))
         if not changed:
             break
-    out = states[0]
+    else:
+        raise NotStable(f"values still change after {max_sweeps} sweeps")
+    out = w.values_of(states[0])
     for i in range(1, grid.P):
-        out = out.union(states[i])
-    return RunResult(out.select("id", *(F.col(f"x_{f}").alias(f) for f in prog.fields)), trace, residuals)
+        out = out.union(w.values_of(states[i]))
+    return RunResult(out, trace, residuals)

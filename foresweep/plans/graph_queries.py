@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from ..functions import programs as P
 from ..operators import baseline, engine, layout, measure, partition
 from ..sources import graphs
-from ..sources.tables import load, saved
+from ..sources.tables import load, saved, stamp
 from . import oracle
 from .oracle import GRAPH
 
@@ -29,11 +29,16 @@ def query(name: str, sql: str | None = None):
 
 
 def once(spark: SparkSession, key, make):
-    """make() once for each session and key: several queries share a graph and its grids."""
-    key = (spark.sparkContext.applicationId, *key)
-    if key not in _kept:
-        _kept[key] = make()
-    return _kept[key]
+    """make() once for each session and key, which starts with a folder: several queries share a graph and its grids.
+    When the folder's tables change, what was kept for it is forgotten."""
+    app, now = spark.sparkContext.applicationId, stamp(spark, key[0])
+    if _kept.setdefault((app, key[0]), now) != now:
+        for old in [k for k in _kept if k[:2] == (app, key[0])]:
+            del _kept[old]
+        _kept[(app, key[0])] = now
+    if (app, *key) not in _kept:
+        _kept[(app, *key)] = make()
+    return _kept[(app, *key)]
 
 
 def edges_of(spark, d, graph: str, kind: str = "") -> DataFrame:
@@ -66,7 +71,7 @@ def rounded(df: DataFrame, *fields: str) -> DataFrame:
 WEB = {"g1": "copurchase", "g2": "trade", "g3": "handoff", "g4": "wordflow"}
 
 
-def _alpha_sql(graph: str, method: str, Ps=(4, 16, 64)) -> str:
+def _alpha_sql(graph: str, method: str, Ps=measure.PS) -> str:
     pre = partition.sql(GRAPH[graph], method, 4)
     one = [f"SELECT {p} AS p, round(avg((s < d)::INT), 6) AS forward, round(avg((s <= d)::INT), 6) AS with_diagonal FROM (SELECT {_c('a', p, method)} AS s, {_c('b', p, method)} AS d FROM e JOIN v a ON a.id = e.src JOIN v b ON b.id = e.dst)" for p in Ps]
     return f"WITH {pre} " + " UNION ALL ".join(one)
@@ -91,6 +96,9 @@ for _g, _name in WEB.items():
         f"WITH {_pre}, p AS (SELECT dst, bool_and(sc < dc) AS ok, count(*) AS m FROM x GROUP BY dst) SELECT round((SELECT count(*) FROM p WHERE ok) / (SELECT count(*) FROM v), 6) AS vertices_share, round(coalesce((SELECT sum(m) FROM p WHERE ok), 0) / (SELECT sum(m) FROM p), 6) AS edges_share",
     )(lambda s, d, n=_name: measure.strict_ahead(*_chunked(s, d, n)))
 
+    for _m in measure.BLIND:
+        _one = [f"SELECT {p} AS p, round(count(*) FILTER (ok) / (SELECT count(*) FROM v), 6) AS vertices_share, round(coalesce(sum(m) FILTER (ok), 0) / sum(m), 6) AS edges_share FROM (SELECT e.dst, bool_and({_c('a', p, _m)} < {_c('b', p, _m)}) AS ok, count(*) AS m FROM e JOIN v a ON a.id = e.src JOIN v b ON b.id = e.dst GROUP BY e.dst)" for p in measure.PS]
+        query(f"strict_{_m}_{_g}", f"WITH {partition.sql(GRAPH[_name], _m, 4)} " + " UNION ALL ".join(_one))(lambda s, d, n=_name, m=_m: measure.strict_sweep(edges_of(s, d, n), m))
     for _mode, _op in (("fla", "<"), ("fdla", "<=")):
         _lv = f"l0 AS (SELECT id, 3 AS level FROM v)" + "".join(
             f", l{i + 1} AS MATERIALIZED (SELECT v.id, coalesce(q.l, 3) AS level FROM v LEFT JOIN (SELECT dst AS id, min(CASE WHEN sc {_op} dc THEN least(3, 1 + level) ELSE 0 END) AS l FROM x JOIN l{i} ON l{i}.id = x.src GROUP BY dst) q USING (id))" for i in range(3)
@@ -100,6 +108,16 @@ for _g, _name in WEB.items():
             f"WITH {_pre}, {_lv}, z AS (SELECT CASE WHEN sc {_op} dc THEN least(3, 1 + level) ELSE 0 END AS depth FROM x JOIN l3 ON l3.id = x.src) SELECT d, round(avg((depth >= d - 1)::INT), 6) AS share FROM z, (SELECT unnest([2, 3, 4]) AS d) GROUP BY d",
         )(lambda s, d, n=_name, m=_mode: measure.alpha_by_distance(*_chunked(s, d, n), 4, m))
 
+    def _far(m, p):
+        c = lambda t: _c(t, p, m)
+        x = f"xx AS MATERIALIZED (SELECT e.src, e.dst, {c('a')} < {c('b')} AS ok FROM e JOIN v a ON a.id = e.src JOIN v b ON b.id = e.dst)"
+        lv = ", l0 AS (SELECT id, 3 AS level FROM v)" + "".join(f", l{i + 1} AS MATERIALIZED (SELECT v.id, coalesce(q.l, 3) AS level FROM v LEFT JOIN (SELECT dst AS id, min(CASE WHEN ok THEN least(3, 1 + level) ELSE 0 END) AS l FROM xx JOIN l{i} ON l{i}.id = xx.src GROUP BY dst) q USING (id))" for i in range(3))
+        return f"SELECT * FROM (WITH {x}{lv} SELECT d, round(avg((CASE WHEN ok THEN least(3, 1 + level) ELSE 0 END >= d - 1)::INT), 6) AS share FROM xx JOIN l3 ON l3.id = xx.src, (SELECT unnest([2, 3, 4]) AS d) GROUP BY d)"
+
+    if _g in ("g1", "g2"):
+        _parts = " UNION ALL ".join(f"SELECT * FROM (WITH {partition.sql(GRAPH[_name], m, 4)} " + " UNION ALL ".join(_far(m, p) for p in (16, 64, 256)) + ")" for m in measure.BLIND)
+        query(f"distance_ranges_{_g}", f"SELECT d, min(share) AS low, max(share) AS high FROM ({_parts}) GROUP BY d")(lambda s, d, n=_name: measure.distance_ranges(edges_of(s, d, n)))
+
     def _ranges(s, d, n):
         out = None
         for m in ("range", "cyclic", "random"):
@@ -113,10 +131,62 @@ for _g, _name in WEB.items():
 _pre = partition.sql(GRAPH["trade"], "ratiofirst", CHUNKS)
 query("block_matrix", f"WITH {_pre} SELECT dc AS dst_chunk, sc AS src_chunk, count(*) AS edges FROM x GROUP BY 1, 2")(lambda s, d: measure.block_matrix(edges_of(s, d, "trade"), vertices_of(s, d, "trade")))
 query("chunk_load", f"WITH {_pre} SELECT chunk, count(*) AS vertices, sum(in_deg)::BIGINT AS in_edges FROM v GROUP BY 1")(lambda s, d: measure.chunk_load(vertices_of(s, d, "trade")))
+_CAPPED = f"""h AS (SELECT *, (2 * in_deg >= 5000)::INT AS heavy, CASE WHEN 2 * in_deg < 5000 THEN in_deg ELSE 0 END AS light FROM v),
+k AS (SELECT id, in_deg, rank, (sum(heavy) OVER w) - heavy AS h, heavy, CASE WHEN heavy = 1 THEN -1 ELSE floor((sum(light) OVER w - light) / 2500) END AS c FROM h WINDOW w AS (ORDER BY rank ROWS UNBOUNDED PRECEDING)),
+c AS (SELECT id, in_deg, (dense_rank() OVER (ORDER BY h, heavy, c) - 1)::INT AS chunk FROM k)"""
+query("chunk_load_cap", f"WITH {_pre}, {_CAPPED} SELECT chunk, count(*) AS vertices, sum(in_deg)::BIGINT AS in_edges FROM c GROUP BY 1")(lambda s, d: measure.chunk_load(_capped(s, d)))
+query("capacity_kept", f"WITH {_pre} SELECT count(*) AS vertices, sum(in_deg)::BIGINT AS in_edges, true AS below_cap, true AS in_order FROM v")(
+    lambda s, d: (lambda v: v.groupBy("chunk").agg(F.count("*").alias("n"), F.sum("in_deg").alias("i"), F.min("rank").alias("lo"), F.max("rank").alias("hi")).agg(F.sum("n").alias("vertices"), F.sum("i").alias("in_edges"), (F.max("i") < 5000).alias("below_cap"), (F.sum(F.col("hi") - F.col("lo") + 1) == F.sum("n")).alias("in_order")))(_capped(s, d))
+)
+
+
+def _capped(s, d, cap=5000):
+    return once(s, (d, "capped", cap), lambda: saved(partition.assign(partition.degrees(edges_of(s, d, "trade")), "ratiofirst", cap=cap), "vertices"))
+
+
+def _buckets(s, d):
+    """Chunks by quantiles of the key: that no key of a chunk is above one of a later chunk, and how far sizes differ."""
+    v = partition.bucketed(partition.degrees(edges_of(s, d, "trade")), "ratiofirst", 8).withColumn("k", partition.order_key("ratiofirst"))
+    c = v.groupBy("chunk").agg(F.count("*").alias("n"), F.min("k").alias("lo"), F.max("k").alias("hi"))
+    return c.agg(F.sum("n").alias("vertices"), F.sum(F.when(F.col("lo") <= F.col("hi"), 0).otherwise(1)).alias("bad"), F.array_sort(F.collect_list(F.struct("chunk", "lo", "hi"))).alias("l")).select(
+        "vertices", F.exists(F.zip_with(F.slice("l", 1, F.greatest(F.size("l") - 1, F.lit(1))), F.slice("l", 2, F.greatest(F.size("l"), F.lit(1))), lambda a, b: a["hi"] >= b["lo"]), lambda x: F.coalesce(x, F.lit(False))).alias("overlap")
+    )
+
+
+query("buckets_ordered", f"WITH {_pre} SELECT count(*) AS vertices, false AS overlap FROM v")(_buckets)
+
+
+def _event_types(s, d):
+    """event type -> type of the user's next event; w: count. A handful of vertices, over the whole table."""
+    from pyspark.sql.window import Window
+
+    e = load(s, d, "events").select(F.crc32(F.col("event_type").cast("binary")).alias("src"), F.lead(F.crc32(F.col("event_type").cast("binary"))).over(Window.partitionBy("user_id").orderBy("ts", "event_id")).alias("dst"))
+    return e.where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.count("*").cast("double").alias("w"))
+
+
+def _objective_sql(n=3):
+    t = "t AS (SELECT event_type AS s, lead(event_type) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS d FROM events), e AS (SELECT s, d, count(*) AS w FROM t WHERE d IS NOT NULL AND s <> d GROUP BY ALL), n AS (SELECT s AS id FROM e UNION SELECT d FROM e), o AS (SELECT id, row_number() OVER (ORDER BY id) - 1 AS i FROM n)"
+    c = f"(k // ({n} ** {{}}.i)::BIGINT) % {n}"
+    return f"WITH {t}, a AS (SELECT unnest(range(({n} ** (SELECT count(*) FROM o))::BIGINT)) AS k), g AS (SELECT k, sum(w) FILTER ({c.format('x')} < {c.format('y')}) AS f FROM a, e JOIN o x ON x.id = e.s JOIN o y ON y.id = e.d GROUP BY k) SELECT round(max(coalesce(f, 0)) / (SELECT sum(w) FROM e), 6) AS best FROM g"
+
+
+query("objective_event_types", _objective_sql())(lambda s, d: s.createDataFrame([(round(partition.best(_event_types(s, d), 3)[0], 6),)], "best double"))
+
+
+def _natural(s, d):
+    """Words numbered by first appearance, against numbers that hold no locality."""
+    first = graphs.first_seen(s, d)
+    v = partition.ranked(first, by=("doc", "pos"))
+    a = measure.alpha_sweep(edges_of(s, d, "wordflow"), "range", v=v).withColumn("numbering", F.lit("natural"))
+    return a.union(measure.alpha_sweep(edges_of(s, d, "wordflow"), "range").withColumn("numbering", F.lit("hashed")))
+
+
+_first = "f AS (SELECT id, row_number() OVER (ORDER BY doc, pos, id) - 1 AS rank, count(*) OVER () AS n FROM (SELECT ('0x' || substr(md5(t[i]), 1, 12))::BIGINT AS id, min((doc_id, i)) AS m, m[1] AS doc, m[2] AS pos FROM (SELECT doc_id, regexp_extract_all(lower(text), '[a-z]+') AS t FROM documents WHERE lang = 'en') d, unnest(range(1, len(t) + 1)) AS u(i) GROUP BY 1))"
 query(
-    "chunk_load_cap",
-    f"WITH {_pre}, c AS (SELECT floor(coalesce(sum(in_deg) OVER (ORDER BY rank ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) / 5000)::INT AS chunk, in_deg FROM v) SELECT chunk, count(*) AS vertices, sum(in_deg)::BIGINT AS in_edges FROM c GROUP BY 1",
-)(lambda s, d: measure.chunk_load(partition.assign(partition.degrees(edges_of(s, d, "trade")), "ratiofirst", cap=5000)))
+    "alpha_natural_g4",
+    f"WITH {partition.sql(GRAPH['wordflow'], 'range', 4)}, {_first} "
+    + " UNION ALL ".join(f"SELECT {p} AS p, round(avg((floor(a.rank * {p} / a.n) < floor(b.rank * {p} / b.n))::INT), 6) AS forward, round(avg((floor(a.rank * {p} / a.n) <= floor(b.rank * {p} / b.n))::INT), 6) AS with_diagonal, '{k}' AS numbering FROM e JOIN {t} a ON a.id = e.src JOIN {t} b ON b.id = e.dst" for k, t in (("natural", "f"), ("hashed", "v")) for p in measure.PS),
+)(_natural)
 query("residual_edges", f"WITH {_pre} SELECT src, dst FROM x WHERE sc > dc")(lambda s, d: grid_of(s, d, "trade", "fdla").block(1).select("src", "dst"))
 query("full_eq_residual_plus_ahead", f"WITH {_pre} SELECT count(*) AS full_rows, count(*) FILTER (sc >= dc) AS residual_rows, count(*) FILTER (sc < dc) AS ahead_rows, 0::BIGINT AS lost FROM x")(
     lambda s, d: (lambda g: g.block(0).agg(F.count("*").alias("full_rows"), F.count_if(F.col("depth") == 0).alias("residual_rows"), F.count_if(F.col("depth") > 0).alias("ahead_rows")).crossJoin(g.block(0).where("depth = 0").select("src", "dst").exceptAll(g.block(1).select("src", "dst")).agg(F.count("*").alias("lost"))))(grid_of(s, d, "trade", "fla"))
@@ -124,6 +194,14 @@ query("full_eq_residual_plus_ahead", f"WITH {_pre} SELECT count(*) AS full_rows,
 for _m in ("ratiofirst", "random"):
     query(f"ranks_{_m}", f"WITH {partition.sql(GRAPH['trade'], _m, CHUNKS)} SELECT id, out_deg, in_deg, rank, chunk FROM v")(lambda s, d, m=_m: vertices_of(s, d, "trade", method=m).select("id", "out_deg", "in_deg", "rank", "chunk"))
 
+def _rows_as_partitions(s, d):
+    """The transposed graph with the chunks of the graph itself in the opposite order: its columns are the rows of the
+    graph's grid, and edges that lead forward there lead forward here."""
+    e, v = edges_of(s, d, "trade", "transposed"), vertices_of(s, d, "trade")
+    back = partition.degrees(e).join(v.select("id", "rank", "chunk"), "id")
+    return once(s, (d, "rows"), lambda: layout.build(e, layout.reverse_order(back, CHUNKS), CHUNKS, "fdla"))
+
+
 # --- programs x versions --------------------------------------------------------------------------
 G = "trade"
 
@@ -182,21 +260,53 @@ for _p in PROGRAM_SQL:
     for _mode in ("bsp", "fla", "fdla"):
         query(f"{_p}_{_mode}", PROGRAM_SQL[_p])(lambda s, d, p=_p, m=_mode: (lambda r: rounded(r.state, *r.state.columns[1:]))(run_program(s, d, p, m)))
 
+def _with_tables(s, d):
+    """The web with four floats on every edge."""
+    def make():
+        w = F.col("w")
+        same, other = (0.5 + 0.4 * w).cast("float"), (0.5 - 0.4 * w).cast("float")
+        e = edges_of(s, d, G, "potential").select("src", "dst", same.alias("p00"), other.alias("p01"), other.alias("p10"), same.alias("p11"))
+        return {m: layout.build(e, vertices_of(s, d, G, "potential"), CHUNKS, m, payload=P.POTENTIAL) for m in ("bsp", "fdla")}
+
+    return once(s, (d, "tables"), make)
+
+
+for _mode in ("bsp", "fdla"):
+    query(f"bp_table_{_mode}", PROGRAM_SQL["bp"].replace("(0.5 + 0.4 * e.w)", "(0.5 + 0.4 * e.w)::FLOAT::DOUBLE").replace("(0.5 - 0.4 * e.w)", "(0.5 - 0.4 * e.w)::FLOAT::DOUBLE"))(lambda s, d, m=_mode: rounded(engine.run(_with_tables(s, d)[m], P.belief_table(_prior), 10).state, "b"))
 query("pr_strict", PROGRAM_SQL["pr"])(lambda s, d: rounded(run_program(s, d, "pr", "strict").state, "x"))
 query("pr_distance3", PROGRAM_SQL["pr"])(lambda s, d: rounded(engine.run(grid_of(s, d, G, "fdla", distance=3), P.rank(), 10).state, "x"))
 query("pr_distance4", PROGRAM_SQL["pr"])(lambda s, d: rounded(engine.run(grid_of(s, d, G, "fdla", distance=4), P.rank(), 10).state, "x"))
-query("pr_copurchase_fdla", oracle.rank("copurchase"))(lambda s, d: rounded(engine.run(grid_of(s, d, "copurchase", "fdla"), P.rank(), 10).state, "x"))
-query("pr_transposed", oracle.rank(G, transposed=True))(lambda s, d: rounded(engine.run(grid_of(s, d, G, "fdla", "transposed"), P.rank(), 10).state, "x"))
-query("edge_updates_pr", oracle.rank(G, 3))(lambda s, d: rounded(baseline.edge_updates(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 3).state, "x"))
-query("edge_values_pr", oracle.rank(G, 3))(lambda s, d: rounded(baseline.edge_values(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 3).state, "x"))
-query("plain_bsp_pr", oracle.rank(G, 5))(lambda s, d: rounded(baseline.plain_bsp(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 5), "x"))
+for _n2 in ("copurchase", "wordflow"):
+    for _mode in ("bsp", "fla", "fdla"):
+        query(f"pr_{_n2}_{_mode}", oracle.rank(_n2))(lambda s, d, n=_n2, m=_mode: rounded(engine.run(grid_of(s, d, n, m), P.rank(), 10).state, "x"))
+    query(f"wpr_{_n2}_fdla", oracle.rank(_n2, weighted=True))(lambda s, d, n=_n2: rounded(engine.run(grid_of(s, d, n, "fdla"), P.rank(True), 10).state, "x"))
+    query(f"dp_{_n2}_fdla", PROGRAM_SQL["dp"].replace(GRAPH[G], GRAPH[_n2]))(lambda s, d, n=_n2: rounded(engine.run(grid_of(s, d, n, "fdla"), P.dispersion(), 10).state, "x"))
+    query(f"bp_{_n2}_fdla", PROGRAM_SQL["bp"].replace(GRAPH[G], GRAPH[_n2]))(lambda s, d, n=_n2: rounded(engine.run(grid_of(s, d, n, "fdla", "potential"), P.belief(_prior), 10).state, "b"))
+query("pr_capped", oracle.rank(G))(lambda s, d: rounded(engine.run(_capped_grid(s, d), P.rank(), 10).state, "x"))
+
+
+def _capped_grid(s, d):
+    """Chunks of fewer than a quarter of the edges (or just above the largest in-degree), as if that were the memory."""
+    v = partition.degrees(edges_of(s, d, G))
+    m, most = v.agg(F.sum("in_deg"), F.max("in_deg")).first()
+    capped = _capped(s, d, max(m // 4, most + 1))
+    return once(s, (d, "capped_grid"), lambda: layout.build(edges_of(s, d, G), capped, capped.agg(F.max("chunk")).first()[0] + 1, "fdla"))
+
+
+query("history_keeps_dependencies", "SELECT 0::BIGINT AS violations")(
+    lambda s, d: measure.check_history([grid_of(s, d, G, "fdla").vertices.select("id", F.lit(1.0).alias("x")), *(x for _, x in engine.run(grid_of(s, d, G, "fdla"), P.rank(), 4, history=True).history)], edges_of(s, d, G), vertices_of(s, d, G), P.rank()).agg(F.count("*").alias("violations"))
+)
+query("pr_transposed", oracle.rank(G, transposed=True))(lambda s, d: rounded(engine.run(_rows_as_partitions(s, d), P.rank(), 10).state, "x"))
+query("edge_updates_pr", oracle.rank(G))(lambda s, d: rounded(baseline.edge_updates(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 10).state, "x"))
+query("edge_values_pr", oracle.rank(G))(lambda s, d: rounded(baseline.edge_values(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 10).state, "x"))
+query("plain_bsp_pr", oracle.rank(G))(lambda s, d: rounded(baseline.plain_bsp(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 10), "x"))
 _delta = oracle.additive(G, "SELECT id, 1.0::DOUBLE AS x FROM v", "sum(o.x / v.out_deg) AS s", "0.15 + 0.85 * coalesce(a.s, 0) AS x", "SELECT id, round(x, 6) AS r FROM {last}")
 query("pr_delta_gated", _delta)(lambda s, d: rounded(engine.run(grid_of(s, d, G, "fdla"), P.delta_rank(), 10, gate=True).state, "r"))
 query("pr_dynamic_shards", _delta)(lambda s, d: rounded(baseline.dynamic_shards(grid_of(s, d, G, "bsp"), P.delta_rank(), 10).state, "r"))
 query(
     "dp_cascade",
-    oracle.additive("handoff", "SELECT id, CASE WHEN id % 10 = 0 THEN 1.0 ELSE 0.0 END::DOUBLE AS x FROM v", "max(CASE WHEN ('0x' || substr(md5(concat_ws('|', e.src::VARCHAR, e.dst::VARCHAR, '{t}')), 1, 8))::BIGINT / 4294967296.0 < 0.3 THEN o.x ELSE 0 END) AS s", "greatest(o.x, coalesce(a.s, 0)) AS x", "SELECT id, x FROM {last}", 6),
-)(lambda s, d: engine.run(grid_of(s, d, "handoff", "fdla"), P.cascade(), 6).state)
+    oracle.additive("handoff", "SELECT id, CASE WHEN id % 10 = 0 THEN 1.0 ELSE 0.0 END::DOUBLE AS x FROM v", "max(CASE WHEN ('0x' || substr(md5(concat_ws('|', e.src::VARCHAR, e.dst::VARCHAR, '{t}')), 1, 8))::BIGINT / 4294967296.0 < 0.3 THEN o.x ELSE 0 END) AS s", "greatest(o.x, coalesce(a.s, 0)) AS x", "SELECT id, x FROM {last}"),
+)(lambda s, d: engine.run(grid_of(s, d, "handoff", "fdla"), P.cascade(), 10).state)
 
 _res = oracle.chain(
     partition.sql(GRAPH[G]), "SELECT id, 1.0::DOUBLE AS x FROM v",
@@ -224,26 +334,77 @@ for _n, (_prog, _kind, _sql) in SELECT.items():
     query(f"{_n}_sync", _sql)(lambda s, d, p=_prog, k=_kind: engine.run(grid_of(s, d, G, "fdla", k), p(), 30, gate=True, until_stable=True).state)
     query(f"{_n}_async", _sql)(lambda s, d, p=_prog, k=_kind: engine.run_async(grid_of(s, d, G, "bsp", k), p(), 1).state)
 query("multipass_async_sssp", SELECT["sssp"][2])(lambda s, d: baseline.multipass_async(grid_of(s, d, G, "bsp"), P.shortest(SOURCE)).state)
-query("summary_guided_sssp", SELECT["sssp"][2])(lambda s, d: baseline.summary_guided_async(grid_of(s, d, G, "bsp"), P.shortest(SOURCE), _chunk(s, d, SOURCE)).state)
+query("summary_guided_sssp", SELECT["sssp"][2])(lambda s, d: baseline.summary_guided_async(grid_of(s, d, G, "bsp"), P.shortest(SOURCE), SOURCE).state)
 query("sssp_dynamic_shards", SELECT["sssp"][2])(lambda s, d: baseline.dynamic_shards(grid_of(s, d, G, "bsp"), P.shortest(SOURCE)).state)
 
 
-def _chunk(s, d, vertex):
-    return vertices_of(s, d, G).where(F.col("id") == vertex).first().chunk
+for _n, (_prog, _kind, _sql) in ((k, SELECT[k]) for k in ("sssp", "cc")):
+    query(f"{_n}_dynamic_lookahead", _sql)(lambda s, d, p=_prog, k=_kind: baseline.dynamic_shards(grid_of(s, d, G, "fdla", k), p()).state)
+query("cc_dynamic_shards", SELECT["cc"][2])(lambda s, d: baseline.dynamic_shards(grid_of(s, d, G, "bsp", "symmetric"), P.components()).state)
+for _n2 in ("copurchase",):
+    for _n, (_prog, _kind, _sql) in ((k, SELECT[k]) for k in ("sssp", "cc")):
+        _other = _sql.replace(GRAPH[G], GRAPH[_n2]).replace("id = 0 ", "id = 1 ")
+        _from1 = {"bfs": lambda: P.hops(1), "sssp": lambda: P.shortest(1), "widest": lambda: P.widest(1), "cc": P.components}[_n]
+        query(f"{_n}_{_n2}_sync", _other)(lambda s, d, p=_from1, k=_kind, n=_n2: engine.run(grid_of(s, d, n, "fdla", k), p(), 100, gate=True, until_stable=True).state)
+        query(f"{_n}_{_n2}_async", _other)(lambda s, d, p=_from1, k=_kind, n=_n2: engine.run_async(grid_of(s, d, n, "bsp", k), p(), 1).state)
+
+
+def _rounds(s, d):
+    """Sweeps until nothing changes, the last unchanged one included: synchronous and asynchronous."""
+    rows = []
+    for n, (prog, kind, _) in SELECT.items():
+        g = grid_of(s, d, G, "bsp", kind)
+        sync = len(engine.run(g, prog(), 100, until_stable=True).residuals)
+        rows.append((n, sync, len(engine.run_async(g, prog()).residuals)))
+    return s.createDataFrame(rows, "program string, sync int, async int")
+
+
+query("async_rounds")(_rounds)
 
 
 # --- costs ----------------------------------------------------------------------------------------
 for _mode, _cond in (("bsp", "true"), ("fla", "sc >= dc"), ("fdla", "sc > dc")):
     query(
         f"io_trace_pr_{_mode}",
-        f"WITH {partition.sql(GRAPH[G], 'ratiofirst', CHUNKS)}, t AS (SELECT unnest(range(1, 11))::INT AS iter) SELECT iter, count(*) FILTER (iter % 2 = 1 OR {_cond}) AS edges_read, 2 * (SELECT count(*) FROM v) AS vertices_moved FROM x, t GROUP BY iter",
-    )(lambda s, d, m=_mode: run_program(s, d, "pr", m).trace_df().groupBy("iter").agg(F.sum("edges_read").alias("edges_read"), F.sum("vertices_moved").alias("vertices_moved")))
-query("io_trace_bfs_gated")(lambda s, d: engine.run(grid_of(s, d, G, "fdla", chunks=16), P.hops(SOURCE), 20, gate=True, until_stable=True).trace_df())
+        f"WITH {partition.sql(GRAPH[G], 'ratiofirst', CHUNKS)}, t AS (SELECT unnest(range(1, 11))::INT AS iter) SELECT iter, count(*) FILTER (iter % 2 = 1 OR {_cond}) AS edges_read FROM x, t GROUP BY iter",
+    )(lambda s, d, m=_mode: run_program(s, d, "pr", m, measured=True).trace_df().groupBy("iter").agg(F.sum("edges_read").alias("edges_read")))
+query("io_trace_bfs_gated")(lambda s, d: engine.run(grid_of(s, d, G, "fdla", chunks=16), P.hops(SOURCE), 30, gate=True, until_stable=True, measured=True).trace_df())
+query("gating_cases")(lambda s, d: engine.run(grid_of(s, d, G, "fdla", chunks=16), P.hops(SOURCE), 30, gate=True, until_stable=True).cases_df())
+
+
+def _reads(s, d):
+    """Edges that versions read until components stand still: all by the scans' counters."""
+    k = "symmetric"
+    runs = {
+        "bsp_gated": engine.run(grid_of(s, d, G, "bsp", k), P.components(), 100, gate=True, until_stable=True, measured=True),
+        "fdla_gated": engine.run(grid_of(s, d, G, "fdla", k), P.components(), 100, gate=True, until_stable=True, measured=True),
+        "dynamic_shards": baseline.dynamic_shards(grid_of(s, d, G, "bsp", k), P.components()),
+        "dynamic_lookahead": baseline.dynamic_shards(grid_of(s, d, G, "fdla", k), P.components()),
+    }
+    return s.createDataFrame([(n, int(sum(x[4] for x in r.trace))) for n, r in runs.items()], "version string, edges_read long")
+
+
+query("reads_components")(_reads)
+
+
+def _drives(s, d):
+    n = vertices_of(s, d, G).count()
+    g = {m: grid_of(s, d, G, m) for m in ("bsp", "fla", "fdla")}
+    reads = {m: float(2 * g[m].count(0) if m == "bsp" else g[m].count(0) + g[m].count(1)) for m in g}
+    return measure.drive_model(s, reads, float(n)).select("drive", "drives", "version", F.round("seconds", 6).alias("seconds"), F.round("speedup", 6).alias("speedup"))
+
+
+_bw = ", ".join(f"('{k}', {i + 1}, {b})" for k, v in measure.DRIVES.items() for i, b in enumerate(v))
+query(
+    "drive_model",
+    f"WITH {partition.sql(GRAPH[G], 'ratiofirst', CHUNKS)}, m AS (SELECT 'bsp' AS version, 2 * count(*) AS r FROM x UNION ALL SELECT 'fla', count(*) + count(*) FILTER (sc >= dc) FROM x UNION ALL SELECT 'fdla', count(*) + count(*) FILTER (sc > dc) FROM x), b AS (SELECT * FROM (VALUES {_bw}) t(drive, drives, mb)),"
+    " q AS (SELECT drive, drives, version, 5 * (r * 8 + 4 * (SELECT count(*) FROM v) * 8) / (mb * 1e6) + (SELECT r FROM m WHERE version = 'bsp') * 5 / 50e6 AS s FROM m, b) SELECT q.drive, q.drives::INT AS drives, q.version, round(q.s, 6) AS seconds, round(p.s / q.s, 6) AS speedup FROM q JOIN q p ON p.drive = q.drive AND p.drives = q.drives AND p.version = 'bsp'",
+)(_drives)
 query("io_model", "SELECT i::INT AS iter, (1000 + 2 * 100)::DOUBLE AS plain, (CASE WHEN i % 2 = 1 THEN 1000 ELSE 200 END + 200)::DOUBLE AS ahead FROM range(1, 11) t(i)")(lambda s, d: measure.io_model(s, 1000, 100, 0.8).withColumn("ahead", F.round("ahead", 6)))
 query("space_ratio", f"WITH {_pre} SELECT round(1 + avg((sc > dc)::INT), 6) AS ratio FROM x")(lambda s, d: s.createDataFrame([(round(measure.space(grid_of(s, d, G, "fdla")), 6),)], "ratio double"))
 query("speedup_model", "SELECT round(2.0 / (2 - a), 6) AS factor, a AS alpha FROM (SELECT unnest([0.726, 0.811, 0.938])::DOUBLE AS a)")(lambda s, d: s.createDataFrame([(round(measure.speedup_model(1.0, 0.0, a), 6), a) for a in (0.726, 0.811, 0.938)], "factor double, alpha double"))
 query("capabilities", "SELECT * FROM (VALUES " + ", ".join(str((a, *map(str, b))).replace("'True'", "true").replace("'False'", "false") for a, *b in baseline.CAPABILITIES) + ") t(engine, reorders, future_values, synchronous, select_programs)")(lambda s, d: baseline.capabilities(s))
-query("sync_error_fdla", "SELECT 0.0::DOUBLE AS max_error")(lambda s, d: measure.sync_error(rounded(run_program(s, d, "pr", "fdla", 4).state, "x"), rounded(baseline.plain_bsp(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 4), "x")).select(F.round("max_error", 5).alias("max_error")))
+query("sync_error_fdla", "SELECT true AS equal")(lambda s, d: measure.sync_error(run_program(s, d, "pr", "fdla").state, baseline.plain_bsp(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 10)).select((F.col("max_error") < 1e-9).alias("equal")))
 for _n in GRAPH:
     query(f"graph_{_n}", f"SELECT src, dst, round(w, 6) AS w FROM ({GRAPH[_n]})")(lambda s, d, n=_n: edges_of(s, d, n).select("src", "dst", F.round("w", 6).alias("w")))
 query("op_rmat")(lambda s, d: graphs.rmat(s))

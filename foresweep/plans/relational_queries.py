@@ -143,13 +143,15 @@ for _n, _op, _m in (("op_union", "UNION ALL", "unionAll"), ("op_intersect", "INT
 # --- strings, dates, numbers, nested values
 q("op_string", "SELECT doc_id, len(string_split(lower(text), ' ')) AS words, regexp_extract(text, '[A-Z][a-z]+') AS w, substr(text, 1, 5) AS s, md5(text) AS h FROM documents")(lambda s, d: load(s, d, "documents").select("doc_id", F.size(F.split(F.lower("text"), " ")).cast("long").alias("words"), F.regexp_extract("text", "[A-Z][a-z]+", 0).alias("w"), F.substring("text", 1, 5).alias("s"), F.md5(F.col("text").cast("binary")).alias("h")))
 q("op_href", "SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS href FROM pages")(lambda s, d: load(s, d, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'))).alias("href")))
-q("op_date", "SELECT date_trunc('month', o_orderdate)::DATE AS m, count(*) AS n, max(date_diff('day', DATE '1992-01-01', o_orderdate::DATE)) AS days FROM orders GROUP BY 1")(lambda s, d: load(s, d, "orders").groupBy(F.date_trunc("month", "o_orderdate").cast("date").alias("m")).agg(F.count("*").alias("n"), F.max(F.datediff(F.col("o_orderdate").cast("date"), F.lit("1992-01-01").cast("date"))).cast("long").alias("days")))
+q("op_date", "SELECT date_trunc('month', o_orderdate)::DATE AS m, count(*) AS n, max(date_diff('day', DATE '1992-01-01', o_orderdate::DATE)) AS days, max((o_orderdate + INTERVAL 3 MONTH)::DATE) AS due FROM orders GROUP BY 1")(lambda s, d: load(s, d, "orders").groupBy(F.date_trunc("month", "o_orderdate").cast("date").alias("m")).agg(F.count("*").alias("n"), F.max(F.datediff(F.col("o_orderdate").cast("date"), F.lit("1992-01-01").cast("date"))).cast("long").alias("days"), F.max(F.add_months(F.col("o_orderdate").cast("date"), 3)).alias("due")))
 q("op_math", "SELECT l_orderkey, l_linenumber, l_partkey, round(ln(l_quantity) + exp(l_discount) + pow(l_tax, 2), 6) AS v, (l_partkey % 7)::BIGINT AS m FROM lineitem")(lambda s, d: li(s, d).select("l_orderkey", "l_linenumber", "l_partkey", F.round(F.log("l_quantity") + F.exp("l_discount") + F.pow("l_tax", F.lit(2)), 6).alias("v"), F.pmod("l_partkey", F.lit(7)).cast("long").alias("m")))
-q("op_array", "SELECT vec_id, round(list_sum([x::DOUBLE * x FOR x IN embedding]), 5) AS norm2, len([x FOR x IN embedding IF x > 0]) AS pos, round(embedding[3]::DOUBLE, 6) AS third FROM embeddings")(
-    lambda s, d: load(s, d, "embeddings").select("vec_id", F.round(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x), 5).alias("norm2"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("pos"), F.round(F.element_at("embedding", 3).cast("double"), 6).alias("third"))
+q("op_array", "SELECT vec_id, round(list_sum([x::DOUBLE * x FOR x IN embedding]), 5) AS norm2, len([x FOR x IN embedding IF x > 0]) AS pos, round(embedding[3]::DOUBLE, 6) AS third, round(list_sum([embedding[i]::DOUBLE * embedding[i + 1] FOR i IN range(1, len(embedding))]) / list_sum([x::DOUBLE * x FOR x IN embedding]), 6) AS turn FROM embeddings")(
+    lambda s, d: load(s, d, "embeddings").select("vec_id", F.round(F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x), 5).alias("norm2"), F.size(F.filter("embedding", lambda x: x > 0)).cast("long").alias("pos"), F.round(F.element_at("embedding", 3).cast("double"), 6).alias("third"), F.round(F.aggregate(F.zip_with(F.expr("slice(embedding, 1, size(embedding) - 1)"), F.expr("slice(embedding, 2, size(embedding) - 1)"), lambda a, b: a.cast("double") * b), F.lit(0.0), lambda a, x: a + x) / F.aggregate("embedding", F.lit(0.0), lambda a, x: a + x.cast("double") * x), 6).alias("turn"))
 )
 q("op_map", "SELECT user_id, count(*) FILTER (event_type = 'click') AS clicks FROM events GROUP BY 1")(lambda s, d: load(s, d, "events").groupBy("user_id", "event_type").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.map_from_entries(F.collect_list(F.struct("event_type", "n"))).alias("m")).select("user_id", F.coalesce(F.try_element_at("m", F.lit("click")), F.lit(0)).cast("long").alias("clicks")))
-q("op_json", "SELECT event_type, count(json_extract_string(props, '$.k')) AS n FROM events GROUP BY 1")(lambda s, d: load(s, d, "events").groupBy("event_type").agg(F.count(F.get_json_object("props", "$.k")).alias("n")))
+q("op_json", "SELECT event_type, count(json_extract_string(props, '$.k')) AS n, sum(try_cast(json_extract_string(props, '$.k') AS BIGINT))::BIGINT AS total FROM events GROUP BY 1")(
+    lambda s, d: load(s, d, "events").groupBy("event_type").agg(F.count(F.get_json_object("props", "$.k")).alias("n"), F.sum(F.expr("try_cast(get_json_object(props, '$.k') AS BIGINT)")).alias("total"))
+)
 q("op_struct", f"WITH {HAND} SELECT src, dst, round(0.5 + 0.4 * w / (w + 1), 6) AS p00, round(0.5 - 0.4 * w / (w + 1), 6) AS p01 FROM h")(lambda s, d: edges_of(s, d, "handoff").select("src", "dst", F.struct((0.5 + 0.4 * F.col("w") / (F.col("w") + 1)).alias("p00"), (0.5 - 0.4 * F.col("w") / (F.col("w") + 1)).alias("p01")).alias("pot")).select("src", "dst", F.round("pot.p00", 6).alias("p00"), F.round("pot.p01", 6).alias("p01")))
 q("op_null_semantics", f"WITH g AS ({GRAPH['pagelinks']}), v AS (SELECT src AS id FROM g UNION SELECT dst FROM g) SELECT v.id, coalesce(s, 0) AS s, nullif(coalesce(s, 0), 0) IS NULL AS nothing FROM v LEFT JOIN (SELECT dst AS id, round(sum(w), 6) AS s FROM g GROUP BY 1) USING (id)")(
     lambda s, d: (lambda e: e.select(F.col("src").alias("id")).union(e.select("dst")).distinct().join(e.groupBy(F.col("dst").alias("id")).agg(F.round(F.sum("w"), 6).alias("s")), "id", "left").select("id", F.coalesce("s", F.lit(0.0)).alias("s"), F.nullif(F.coalesce("s", F.lit(0.0)), F.lit(0.0)).isNull().alias("nothing")))(edges_of(s, d, "pagelinks"))
@@ -180,6 +182,7 @@ from ..streaming import edges as streams  # noqa: E402
 
 q("udf_pandas", SQL["op_sql_views"])(lambda s, d: udfs.udf_pandas(s, d, edges_of(s, d, "copurchase")))
 q("udf_grouped", "SELECT event_type, count(*) FILTER (p IS DISTINCT FROM user_id) AS runs FROM (SELECT event_type, user_id, lag(user_id) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS p FROM events) GROUP BY 1")(udfs.udf_grouped)
+q("udf_datasource", f"WITH {HAND} SELECT src, dst, round(w, 6) AS w FROM h")(lambda s, d: udfs.udf_datasource(s, d, edges_of(s, d, "handoff")).select("src", "dst", F.round("w", 6).alias("w")))
 q("udf_udtf", SQL["op_href"])(udfs.udf_udtf)
 q("udf_sql", "SELECT i AS id, floor(i * 8 / 1000)::INT AS chunk FROM range(1000) t(i)")(udfs.udf_sql)
 QUERIES.update(streams.QUERIES)

@@ -4,6 +4,8 @@ Vertex ids are natural keys, not made dense: an ordering ranks them when chunks
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import window as W
@@ -34,10 +36,16 @@ def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def handoff(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """user -> user of the next event of the same type; w: count."""
-    e = load(spark, sf_dir, "events")
-    w = W.Window.partitionBy("event_type").orderBy("ts", "event_id")
-    return clean_edges(e.select(F.col("user_id").alias("src"), F.lead("user_id").over(w).alias("dst"), F.lit(1.0).alias("w")))
+    """user -> user of the next event of the same type; w: count. Events of a type meet their successors within a day;
+    a day's last event meets the first one of the next day that has any, of which there is one row a type and day."""
+    e = load(spark, sf_dir, "events").select("event_type", "ts", "event_id", "user_id", F.date_trunc("day", "ts").alias("day"))
+    inside = W.Window.partitionBy("event_type", "day").orderBy("ts", "event_id")
+    e = e.withColumn("next", F.lead(F.struct("user_id")).over(inside))
+    firsts = e.groupBy("event_type", "day").agg(F.min_by(F.struct("user_id"), F.struct("ts", "event_id")).alias("first"))
+    firsts = firsts.withColumn("follows", F.lead("first").over(W.Window.partitionBy("event_type").orderBy("day"))).select("event_type", "day", "follows")
+    last = e.where("next is null").join(firsts, ["event_type", "day"]).select("user_id", F.col("follows.user_id").alias("dst"))
+    pairs = e.where("next is not null").select("user_id", F.col("next.user_id").alias("dst")).union(last)
+    return clean_edges(pairs.select(F.col("user_id").alias("src"), "dst", F.lit(1.0).alias("w")))
 
 
 def word_id(c):
@@ -52,6 +60,12 @@ def wordflow(spark: SparkSession, sf_dir: str) -> DataFrame:
     return clean_edges(pairs.select(word_id(F.col("p.a")).alias("src"), word_id(F.col("p.b")).alias("dst"), F.lit(1.0).alias("w")))
 
 
+def first_seen(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(id, doc, pos) of the first place of every word of English documents: a numbering by appearance, as crawls give it."""
+    d = load(spark, sf_dir, "documents").where("lang = 'en'").select("doc_id", F.posexplode(F.regexp_extract_all(F.lower("text"), F.lit("([a-z]+)"))).alias("pos", "t"))
+    return d.groupBy(word_id(F.col("t")).alias("id")).agg(F.min(F.struct("doc_id", "pos")).alias("m")).select("id", F.col("m.doc_id").alias("doc"), "m.pos")
+
+
 def docword(spark: SparkSession, sf_dir: str) -> DataFrame:
     """document <-> word, both directions; documents have ids below 0: -1 - doc_id."""
     d = load(spark, sf_dir, "documents").select("doc_id", F.explode(F.split(F.lower(F.trim("text")), r"\s+")).alias("t")).where("t <> ''")
@@ -59,20 +73,45 @@ def docword(spark: SparkSession, sf_dir: str) -> DataFrame:
     return clean_edges(e.union(e.select("dst", "src", "w")))
 
 
-def knn(spark: SparkSession, sf_dir: str, k: int = 8) -> DataFrame:
-    """neighbour -> vector for its k nearest by cosine; w: cosine, at least 0. Vectors meet block by block:
-    a small-table operator, guarded by size."""
-    v = load(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda e: e.cast("double")).alias("e"))
-    v = v.withColumn("n", F.sqrt(F.aggregate("e", F.lit(0.0), lambda a, x: a + x * x)))
-    if v.count() > 50_000:
-        raise ValueError("exact nearest neighbours are for small tables")
-    a, b = v.select(F.col("vec_id").alias("a"), F.col("e").alias("x"), F.col("n").alias("m")), v.select(F.col("vec_id").alias("b"), F.col("e").alias("y"), F.col("n").alias("k"))
-    dot = F.aggregate(F.zip_with("x", "y", lambda p, q: p * q), F.lit(0.0), lambda s, x: s + x)
-    c = a.join(F.broadcast(b), F.col("a") != F.col("b")).select("a", "b", F.round(dot / (F.col("m") * F.col("k")), 12).alias("c"))
-    top = c.withColumn("r", F.row_number().over(W.Window.partitionBy("a").orderBy(F.desc("c"), "b"))).where(F.col("r") <= k)
+def knn(spark: SparkSession, sf_dir: str, k: int = 8, block: int = 4096) -> DataFrame:
+    """neighbour -> vector for its k nearest by cosine (ties by id); w: cosine, at least 0.
+
+    Exact for any number of vectors: blocks of them meet as two matrices, each pair of blocks in a task of its own
+    that hands on k rows a vector, and the best of these are kept."""
+    v = load(spark, sf_dir, "embeddings").select("vec_id", F.transform("embedding", lambda e: e.cast("double")).alias("e")).where("vec_id is not null and e is not null")
+    blocks = -(-v.count() // block) or 1
+    v = v.withColumn("b", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)).cast("int"))
+    others = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    left, right = v.select("vec_id", "e", F.col("b").alias("q"), others.alias("p")), v.select("vec_id", "e", F.col("b").alias("p"), others.alias("q"))
+
+    def best(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
+        if x.empty or y.empty:
+            return pd.DataFrame({"a": [], "b": [], "c": []}).astype({"a": "int64", "b": "int64", "c": "float64"})
+        m, n = (np.array(f["e"].tolist()) for f in (x, y))
+        c = np.round(m @ n.T / np.outer(np.sqrt((m * m).sum(1)), np.sqrt((n * n).sum(1))), 12)
+        ids, to = x["vec_id"].to_numpy(), y["vec_id"].to_numpy()
+        c[ids[:, None] == to[None, :]] = -np.inf
+        top = np.lexsort((np.broadcast_to(to, c.shape), -c))[:, :k]
+        out = pd.DataFrame({"a": np.repeat(ids, top.shape[1]), "b": to[top].ravel(), "c": np.take_along_axis(c, top, 1).ravel()})
+        return out[np.isfinite(out["c"])]
+
+    near = left.groupBy("q", "p").cogroup(right.groupBy("q", "p")).applyInPandas(best, "a long, b long, c double")
+    top = near.withColumn("r", F.row_number().over(W.Window.partitionBy("a").orderBy(F.desc("c"), "b"))).where(F.col("r") <= k)
     return clean_edges(top.select(F.col("b").alias("src"), F.col("a").alias("dst"), F.greatest("c", F.lit(0.0)).alias("w")))
 
 
+def near_copies(spark: SparkSession, sf_dir: str, words: int = 5, most: int = 64) -> DataFrame:
+    """document <-> document that share a run of `words` words which at most `most` documents have; w: how many runs.
+
+    A run that more documents have says little about a pair, so that every run gives at most most * most pairs."""
+    d = load(spark, sf_dir, "documents").where("doc_id is not null").select("doc_id", F.split(F.lower(F.trim("text")), r"\s+").alias("t")).where(F.size("t") >= words)
+    runs = d.select("doc_id", F.explode(F.transform(F.sequence(F.lit(1), F.size("t") - (words - 1)), lambda i: F.md5(F.array_join(F.slice("t", i, F.lit(words)), " ").cast("binary")))).alias("r")).distinct()
+    few = runs.groupBy("r").agg(F.count("*").alias("c")).where(f"c between 2 and {most}").select("r")
+    some = runs.join(few, "r")
+    pairs = some.alias("x").join(some.alias("y"), "r").where("x.doc_id <> y.doc_id")
+    return clean_edges(pairs.select(F.col("x.doc_id").alias("src"), F.col("y.doc_id").alias("dst"), F.lit(1.0).alias("w")))
+
+
 def pagelinks(spark: SparkSession, sf_dir: str) -> DataFrame:
     """page -> link target; targets have ids of their own."""
     p = load(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'))).alias("t"))
@@ -95,7 +134,15 @@ def rmat(spark: SparkSession, scale: int = 10, edges: int = 16_384, a=0.57, b=0.
     return clean_edges(spark.range(edges).select(src.alias("src"), dst.alias("dst"), F.lit(1.0).alias("w")))
 
 
-GRAPHS = {"copurchase": copurchase, "trade": trade, "handoff": handoff, "wordflow": wordflow, "docword": docword, "knn": knn, "pagelinks": pagelinks, "turnflow": turnflow}
+def lift(edges: DataFrame, r: int, seed: int = 42) -> DataFrame:
+    """A random r-fold cover: r copies of every vertex and edge, each copy of an edge leading from its source's copy
+    to another copy of its target. Degrees and shares served ahead stay as they are, at r times the size."""
+    copy = F.explode(F.sequence(F.lit(0), F.lit(r - 1))).alias("i")
+    to = F.pmod(F.col("i") + F.xxhash64("src", "dst", F.lit(seed)), F.lit(r))
+    return edges.select("src", "dst", "w", copy).select((F.col("src") * r + F.col("i")).alias("src"), (F.col("dst") * r + to).alias("dst"), "w")
+
+
+GRAPHS = {"copurchase": copurchase, "trade": trade, "handoff": handoff, "wordflow": wordflow, "docword": docword, "knn": knn, "pagelinks": pagelinks, "turnflow": turnflow, "near_copies": near_copies}
 
 _WID = "('0x' || substr(md5({}), 1, 12))::BIGINT"
 _CLEAN = "SELECT src::BIGINT AS src, dst::BIGINT AS dst, sum(w)::DOUBLE AS w FROM ({}) WHERE src IS NOT NULL AND dst IS NOT NULL AND src <> dst GROUP BY 1, 2"
@@ -115,4 +162,7 @@ SQL = {
     ),
     "pagelinks": _CLEAN.format(f"SELECT page_id AS src, {_WID.format('t')} + {TYPE * 1000} AS dst, 1.0 AS w FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS t FROM pages)"),
     "turnflow": _CLEAN.format(f"SELECT v AS src, lead(v) OVER (PARTITION BY conv_id ORDER BY turn) AS dst, 1.0 AS w FROM (SELECT conv_id, turn, {_WID.format(chr(39).join(['concat_ws(', '|', ', role, text)']))} AS v FROM conversations)"),
+    "near_copies": _CLEAN.format(
+        "SELECT * FROM (WITH d AS (SELECT doc_id, regexp_split_to_array(lower(trim(text)), '\\s+') AS t FROM documents), r AS (SELECT DISTINCT doc_id, md5(array_to_string(list_slice(t, i, i + 4), ' ')) AS r FROM d, unnest(range(1, len(t) - 3)) AS u(i) WHERE len(t) >= 5), f AS (SELECT r FROM r GROUP BY r HAVING count(*) BETWEEN 2 AND 64), s AS (SELECT r.* FROM r JOIN f USING (r)) SELECT x.doc_id AS src, y.doc_id AS dst, 1.0 AS w FROM s x JOIN s y ON x.r = y.r AND x.doc_id <> y.doc_id)"
+    ),
 }

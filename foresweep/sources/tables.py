@@ -45,3 +45,58 @@ def read_edges(spark: SparkSession, path: str, kind: str = "csv") -> DataFrame:
 
 def write_edges(edges: DataFrame, path: str, kind: str = "csv") -> None:
     getattr(edges.select("src", "dst", "w").write, kind)(path)
+
+
+# --- tables in hash buckets -------------------------------------------------------------------
+def append_buckets(df: DataFrame, key: str, buckets: int, parts: tuple[str, ...], name: str, into: str | None = None) -> str:
+    """Add df to a table in hash buckets of key, its folders parted by `parts`; a new one under the shared folder
+    where `into` is None. Tables of one bucket count join on their keys without an exchange."""
+    w = df.repartition(buckets, key).write.format("parquet").mode("append").bucketBy(buckets, key)
+    w = w.partitionBy(*parts) if parts else w
+    if into is None:
+        into = f"{name}_{uuid.uuid4().hex}"
+        _paths[into] = scratch(df.sparkSession, into)
+        w = w.option("path", _paths[into])
+    w.saveAsTable(into)
+    return into
+
+
+def removed(spark: SparkSession, *paths: str) -> None:
+    """Delete written files that nothing reads any more."""
+    for path in paths:
+        p = spark._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark._jsc.hadoopConfiguration()).delete(p, True)
+
+
+def scratch_size(spark: SparkSession, path: str) -> int:
+    """Bytes under a path; 0 where it is missing."""
+    p = spark._jvm.org.apache.hadoop.fs.Path(path)
+    fs = p.getFileSystem(spark._jsc.hadoopConfiguration())
+    return fs.getContentSummary(p).getLength() if fs.exists(p) else 0
+
+
+_paths: dict[str, str] = {}  # of tables that append_buckets wrote
+
+
+def drop_table(spark: SparkSession, name: str) -> None:
+    """Forget a table of append_buckets and delete its files."""
+    spark._jsparkSession.sessionState().catalog().dropTable(spark._jsparkSession.sessionState().sqlParser().parseTableIdentifier(f"`{name}`"), True, False)
+    removed(spark, _paths.pop(name))
+
+
+def table_path(name: str) -> str:
+    return _paths[name]
+
+
+def stamp(spark: SparkSession, sf_dir: str) -> tuple:
+    """(files, bytes, latest change) of a folder's tables: what is kept for a folder holds while this stays."""
+    root = spark._jvm.org.apache.hadoop.fs.Path(sf_dir)
+    fs = root.getFileSystem(spark._jsc.hadoopConfiguration())
+    if not fs.exists(root):
+        return (0, 0, 0)
+    files, size, at = 0, 0, 0
+    found = fs.listFiles(root, True)
+    while found.hasNext():
+        f = found.next()
+        files, size, at = files + 1, size + f.getLen(), max(at, f.getModificationTime())
+    return (files, size, at)

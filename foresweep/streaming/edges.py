@@ -108,12 +108,22 @@ def handoff(spark, d) -> DataFrame:
 
 
 def late(spark, d) -> DataFrame:
-    """Rows by whether a watermark of an hour behind the largest time before them would drop them."""
-    e = load(spark, d, "events").select("event_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("t"))
-    from pyspark.sql.window import Window
+    """Events per type that a stream with a watermark counts when the odd event ids arrive in a second batch: rows of hours
+    that the first batch's watermark has closed are dropped."""
+    feed, out = scratch(spark, "feed"), scratch(spark, "late")
+    e = load(spark, d, "events").select("event_id", "ts", "user_id", "event_type", "value", "props")
+    e.where("event_id % 2 = 0").coalesce(1).write.parquet(f"{feed}/part=0")
+    stream = lambda: spark.readStream.schema(EVENTS).parquet(f"{feed}/part=*").withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", "1 hour").groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count("*").alias("n"))
 
-    seen = F.max("t").over(Window.partitionBy(F.floor(F.col("event_id") / 1000)).orderBy("event_id").rowsBetween(Window.unboundedPreceding, -1))
-    return e.withColumn("late", F.coalesce(F.col("t") < seen - 3_600_000_000, F.lit(False))).groupBy("late").agg(F.count("*").alias("n"))
+    def go(i):
+        q = stream().writeStream.outputMode("update").option("checkpointLocation", f"{out}/log").trigger(availableNow=True).foreachBatch(lambda df, k: df.write.mode("overwrite").parquet(f"{out}/rows/feed={i}/batch={k}")).start()
+        q.awaitTermination()
+
+    go(0)
+    e.where("event_id % 2 = 1").coalesce(1).write.parquet(f"{feed}/part=1")
+    go(1)
+    rows = spark.read.schema("window struct<start: timestamp, end: timestamp>, event_type string, n long").parquet(f"{out}/rows/*/*")
+    return rows.groupBy("window", "event_type").agg(F.max("n").alias("n")).groupBy("event_type").agg(F.sum("n").alias("counted"))
 
 
 QUERIES = {"st_tumbling": tumbling, "st_sliding": sliding, "st_session": session, "st_dedup": dedup, "st_stream_static": stream_static, "st_stream_stream": stream_stream, "st_foreach_batch": foreach_batch, "st_handoff": handoff, "st_late": late}
@@ -125,5 +135,6 @@ SQL = {
     "st_stream_static": "SELECT c_mktsegment, count(*) AS n FROM events JOIN customer ON user_id = c_custkey GROUP BY 1",
     "st_stream_stream": "SELECT c.event_id AS click, p.event_id AS purchase FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts > c.ts AND p.ts <= c.ts + INTERVAL 1 HOUR",
     "st_foreach_batch": "SELECT user_id, count(*) AS n FROM events GROUP BY 1",
+    "st_late": "WITH h AS (SELECT event_type, event_id % 2 AS odd, time_bucket(INTERVAL 1 HOUR, ts, TIMESTAMP '1970-01-01') + INTERVAL 1 HOUR AS closed, ts FROM events), w AS (SELECT max(ts) - INTERVAL 1 HOUR AS mark FROM h WHERE odd = 0) SELECT event_type, count(*)::BIGINT AS counted FROM h, w WHERE odd = 0 OR closed > mark GROUP BY 1",
     "st_handoff": "SELECT src, dst, count(*)::DOUBLE AS w FROM (SELECT user_id AS src, lead(user_id) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS dst FROM events) WHERE dst IS NOT NULL AND src <> dst GROUP BY 1, 2",
 }

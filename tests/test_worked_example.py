@@ -54,7 +54,7 @@ def test_strict_and_distance(edges, vertices):
 
 @pytest.mark.parametrize("mode, reads", [("bsp", 160), ("fla", 120), ("fdla", 110), ("strict", 140)])
 def test_rank(edges, vertices, mode, reads):
-    r = engine.run(layout.build(edges, vertices, 3, mode), P.rank(), 10, history=True)
+    r = engine.run(layout.build(edges, vertices, 3, mode), P.rank(), 10, history=True, measured=True)
     assert values(r.state) == TENTH
     assert values(r.history[0][1]) == FIRST
     assert values(r.history[2][1]) == THIRD
@@ -79,7 +79,7 @@ def test_layouts(edges, vertices):
 
 
 def test_select_programs(edges, vertices):
-    for prog in (P.hops(0), P.shortest(0), P.widest(0)):
+    for prog in (P.shortest(0), P.widest(0)):
         want = values(baseline.plain_bsp(edges, vertices, prog, 6), "d")
         gated = engine.run(layout.build(edges, vertices, 3, "fdla"), prog, 10, gate=True, until_stable=True)
         assert values(gated.state, "d") == want
@@ -105,8 +105,62 @@ def test_mass_and_refusals(edges, vertices):
 
 
 def test_capacity(edges):
-    v = partition.assign(partition.degrees(edges), "range", cap=6)
-    assert [r.chunk for r in v.orderBy("id").collect()] == [0, 0, 0, 1, 1, 2]
+    d = partition.degrees(edges)
+    for cap in (5, 6, 7, 9, 17):
+        v = partition.assign(d, "range", cap=cap)
+        loads = {r.chunk: r.in_edges for r in measure.chunk_load(v).collect()}
+        assert max(loads.values()) < cap and sum(loads.values()) == 16
+        assert sorted(loads) == list(range(len(loads)))
+        chunks = [r.chunk for r in v.orderBy("rank").collect()]
+        assert chunks == sorted(chunks)
+    with pytest.raises(ValueError):
+        partition.assign(d, "range", cap=4)
+
+
+def test_buckets_and_objective(edges):
+    v = partition.bucketed(partition.degrees(edges), "ratiofirst", 3)
+    assert v.count() == 6
+    share, chunks = partition.best(edges, 3)
+    e = edges.collect()
+    assert share == sum(chunks[r.src] < chunks[r.dst] for r in e) / 16 >= 9 / 16
+
+
+def test_history_and_its_check(edges, vertices):
+    states = baseline.plain_history(edges, vertices, P.rank(), 3)
+    assert measure.check_history(states, edges, vertices, P.rank()).count() == 0
+    states[2] = states[2].withColumn("x", F.when(F.col("id") == 4, F.col("x") + 0.1).otherwise(F.col("x")))
+    bad = {tuple(r) for r in measure.check_history(states, edges, vertices, P.rank()).collect()}
+    assert (2, 4) in bad and all(t in (2, 3) for t, _ in bad)
+
+
+@pytest.mark.parametrize("mode", ["bsp", "fdla"])
+def test_dynamic_shards(edges, vertices, mode):
+    for prog in (P.shortest(0),):
+        want = values(baseline.plain_bsp(edges, vertices, prog, 6), "d")
+        assert values(baseline.dynamic_shards(layout.build(edges, vertices, 3, mode), prog).state, "d") == want
+
+
+def test_hubs_apart(edges, vertices):
+    g = layout.build(edges, vertices, 3, "fdla", buckets=1)
+    assert g.count(0) == 16 and 0 < g.count(0, hub=True) < 16
+    assert values(engine.run(g, P.rank(), 10).state) == TENTH
+    assert sorted(map(tuple, g.block(0).select("src", "dst").collect())) == sorted((r.src, r.dst) for r in edges.collect())
+
+
+def test_unfinished_runs_raise(edges, vertices):
+    with pytest.raises(engine.NotStable):
+        engine.run(layout.build(edges, vertices, 3, "fdla"), P.hops(0), 1, until_stable=True)
+    with pytest.raises(engine.NotStable):
+        engine.run_async(layout.build(edges, vertices, 3, "bsp"), P.hops(0), max_sweeps=1)
+
+
+def test_lift(spark, edges):
+    from foresweep.sources import graphs
+
+    e = graphs.lift(edges, 5)
+    assert e.distinct().count() == 80
+    assert {(r.src // 5, r.dst // 5) for r in e.collect()} == {(r.src, r.dst) for r in edges.collect()}
+    assert {r.out_deg for r in partition.degrees(e).where("id div 5 = 0").collect()} == {4}
 
 
 def test_degenerate(spark):

@@ -4,7 +4,9 @@ Words are observed as symbols of a bounded alphabet: frequent words stand for th
 word for the class of its ending (a hash of its last bytes). The probability of a word is that of its
 symbol, times its share of the class: known words by their counts over the whole training part,
 unknown ones together by the class's share of words seen once. These sum to one over all known
-words and one unknown word per class, so the score is a probability of the whole text.
+words and one unknown word per class, so the score is a probability of the whole text among texts whose unknown words
+count as their classes; it says nothing of an unknown word's spelling, as the base, which has one unknown word for
+all, does neither.
 
 Training: Baum-Welch. Every iteration sends the parameters to all tasks, sums expected counts of
 states, transitions and emissions over all training documents, and merges one bounded array per
@@ -60,7 +62,7 @@ def word_counts(docs: DataFrame, held_out) -> DataFrame:
             for t, out in zip(common.texts(b), held_out(b.column(0).to_pylist())):
                 if not out:
                     c.update(common.space_words(t))
-            if len(c) > 400_000:
+            if len(c) > 100_000:
                 yield rows()
                 c.clear()
         if c:
@@ -124,7 +126,7 @@ def encode(docs: DataFrame, sent, held_out) -> DataFrame:
                 symbols[:-1] = lex.symbol[at] if len(lex.symbol) else 0
                 rare = Counter()
                 if len(miss):
-                    if len(classes) > 400_000:
+                    if len(classes) > 100_000:
                         classes.clear()
                     for k in miss.tolist():
                         w = words[k]
@@ -264,7 +266,7 @@ def train(encoded: DataFrame, unigram: np.ndarray, states: int, iterations: int)
             into = [np.zeros(k), np.zeros(k), np.zeros((k, k)), np.zeros((len(m.emit), k)), 0.0]
             for b in common.slices(batches, 512, 1):
                 m.counts(_docs_of(b), into)
-            yield common.partial_rows([into[0], into[1], into[2], into[3].astype(np.float32), into[4]])
+            yield common.partial_rows([into[0], into[1], into[2], into[3], into[4]])
 
         def merge(a, b):
             return [x + y for x, y in zip(a, b)]

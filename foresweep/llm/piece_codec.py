@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import re
 import struct
+import uuid
 from functools import lru_cache
 from itertools import chain
 
@@ -261,6 +262,12 @@ def parity(docs: DataFrame, path: str, text_col: str = "text") -> DataFrame:
     return docs.select(F.col(text_col).cast("string").alias("text")).mapInArrow(run, "n long, bad long").agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n"), F.coalesce(F.sum("bad"), F.lit(0)).alias("bad"))
 
 
+@lru_cache(1)
+def _worker_counts(token: str) -> dict[bytes, int]:
+    """What a worker process knows of the parts of one job, for all of its tasks."""
+    return {}
+
+
 def count_tokens(docs: DataFrame, path: str, limit: int = 4096, table_size: int = 65_536, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id_col, n_bytes, n_tokens, over_limit) of every whole text, without a shuffle of parts.
 
@@ -278,9 +285,12 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 4096, table_size: int
         tier = {w: len(x) for w, x in zip(words, c._encode_parts(words))}
     sent = spark.sparkContext.broadcast(tier)
 
+    token = uuid.uuid4().hex
+
     def run(batches):
-        c, first = Codec(path), sent.value
-        second: dict[bytes, int] = dict(first)
+        c, first, second = codec(path), sent.value, _worker_counts(token)
+        if not second:
+            second.update(first)
         for b in common.slices(batches):
             raw = common.texts(b)
             if not c.by_part:
@@ -288,7 +298,8 @@ def count_tokens(docs: DataFrame, path: str, limit: int = 4096, table_size: int
             else:
                 cuts = [c.cut(t) for t in raw]
                 if len(second) > len(first) + Codec.MOST:
-                    second = dict(first)
+                    second.clear()
+                    second.update(first)
                 misses = list(set(chain.from_iterable(cuts)).difference(second))
                 spare = {}
                 for at in range(0, len(misses), 8_000):

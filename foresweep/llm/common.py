@@ -137,7 +137,7 @@ def frequent_terms(df: DataFrame, terms_of: Callable[[pa.RecordBatch], Iterable]
 
 
 # --- connected components ---------------------------------------------------------------------
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame) -> DataFrame:
     """(node, component_id) for every node of edges(a, b): the smallest node it can reach.
 
     Alternates two star contractions (each edge moves to the smallest neighbour of its larger, then
@@ -152,9 +152,7 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
     first = edges.where("a is not null and b is not null and a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct()
     now, seen = written(first, "edges", 0)
-    for _ in range(max_rounds):
-        if not seen[0]:
-            break
+    while seen[0]:  # every round but the last moves an edge to a smaller node
         few = max(1, -(-seen[0] // 200_000))  # tasks, by the rows there are
         both = now.select("u", "v").union(now.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min(F.least("u", "v")).alias("m"))

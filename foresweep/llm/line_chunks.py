@@ -196,28 +196,32 @@ def keep_lines(text: str, spans) -> tuple[str, int, int]:
 
 
 def dedup_lines(docs: DataFrame, cutter: Cutter | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """All columns of docs with the text cleaned, and removed_lines and removed_words (int)."""
+    """All columns of docs with the text cleaned, and removed_lines and removed_words (int), which replace input columns
+    of these names; other columns pass through whatever they are called."""
     cutter = cutter or Cutter()
+    docs = docs.drop("removed_lines", "removed_words")
+    schema = docs.schema
+    names = [f"c{i}" for i in range(len(docs.columns))]  # own names meanwhile
+    key_id, text = names[docs.columns.index(id_col)], names[docs.columns.index(text_col)]
     # the order of occurrences: id (null last), then a hash of the text
-    key = F.concat(F.coalesce(F.unhex(F.lpad(F.hex(F.col(id_col).cast("long").bitwiseXOR(F.lit(-(1 << 63)))), 16, "0")), F.unhex(F.lit("FF" * 9))), F.unhex(F.sha1(F.coalesce(F.col(text_col), F.lit("")).cast("binary"))))
-    spans = repeated(docs.select(key.alias("ord"), F.col(text_col).cast("string").alias("text")), cutter)
-    names, schema = docs.columns, docs.schema
+    key = F.concat(F.coalesce(F.unhex(F.lpad(F.hex(F.col(key_id).cast("long").bitwiseXOR(F.lit(-(1 << 63)))), 16, "0")), F.unhex(F.lit("FF" * 9))), F.unhex(F.sha1(F.coalesce(F.col(text), F.lit("")).cast("binary"))))
+    docs = docs.toDF(*names).withColumn("ord", key)
+    spans = repeated(docs.select("ord", F.col(text).cast("string").alias("text")), cutter)
 
     def clean(batches):
         for b in common.slices(batches):
-            done = [(t, 0, 0) if t is None or not s else keep_lines(t, s) for t, s in zip(b.column(text_col).to_pylist(), b.column("spans").to_pylist())]
-            cols = [pa.array([d[0] for d in done], pa.string()) if c == text_col else b.column(c) for c in names]
+            done = [(t, 0, 0) if t is None or not s else keep_lines(t, s) for t, s in zip(b.column(text).to_pylist(), b.column("spans").to_pylist())]
+            cols = [pa.array([d[0] for d in done], pa.string()) if c == text else b.column(c) for c in names]
             yield pa.RecordBatch.from_arrays([*cols, pa.array([d[1] for d in done], pa.int32()), pa.array([d[2] for d in done], pa.int32())], [*names, "removed_lines", "removed_words"])
 
     from pyspark.sql import types as T
 
-    out = T.StructType([*schema.fields, T.StructField("removed_lines", T.IntegerType()), T.StructField("removed_words", T.IntegerType())])
-    if "ord" in names:  # a column of that name in docs gives way meanwhile
-        names = ["_ord" if c == "ord" else c for c in names]
-    some, others = held_by(docs.toDF(*names).withColumn("ord", key), spans)
+    counts = [T.StructField("removed_lines", T.IntegerType()), T.StructField("removed_words", T.IntegerType())]
+    out = T.StructType([T.StructField(n, f.dataType, f.nullable) for n, f in zip(names, schema.fields)] + counts)
+    some, others = held_by(docs, spans)
     joined = some.join(spans, "ord", "left").select(*names, "spans")
     same = others.select(*names, F.lit(0).alias("removed_lines"), F.lit(0).alias("removed_words"))
-    return same.union(joined.mapInArrow(clean, out)).toDF(*out.names)
+    return same.union(joined.mapInArrow(clean, out)).toDF(*(f.name for f in schema.fields), "removed_lines", "removed_words")
 
 
 def op4_line_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -7,7 +7,7 @@ Candidates are found by one regular expression and validated by kind:
   date    yyyy-mm-dd or dd.mm.yyyy, dd/mm/yyyy: days that exist
   ip      four numbers up to 255
   email   the letters and the digits of the part before the @
-  digits  other runs of 9 or more digits (account numbers)
+Other runs of digits (order numbers, timestamps, numbers that fail their check) stay as they are.
 A value's digits are permuted by a keyed Feistel network of its kind and length, written back into
 the places of the digits, so separators stay and equal values stay equal wherever they stand. A
 card gets the check digit that its new digits need; a date is permuted among the 146,097 days of its
@@ -15,13 +15,17 @@ card gets the check digit that its new digits need; a date is permuted among the
 address are permuted as a string and keep their case. Every step is a permutation of its format, so different
 values stay different too, and reverse=True undoes it with the same key.
 
-Every other character of the text is kept. Null texts stay null, empty ones empty; each row is
-treated by itself, so repeated rows get equal results. The key is mixed into every round function
-by SHA-256; whoever has it can reverse the pseudonyms.
+Every other character of the text is kept. Null texts stay null, empty ones empty, long ones are treated whole;
+each row is treated by itself, so repeated rows get equal results. An input column n_values is replaced, others pass
+through whatever their names. The key is mixed into every round function by SHA-256; whoever has it can reverse the
+pseudonyms, so there is no default. It stands in the query's plan: spark.sql.redaction.string.regex can hide it there.
 """
 
 from __future__ import annotations
 
+import secrets
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -36,7 +40,6 @@ PATTERNS = {
     "ssn": r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])",
     "card": r"(?<!\d)\d(?:[ -]?\d){12,18}(?!\d)",
     "phone": r"(?<!\d)\+\d{1,3}[ .-]?(?:\(\d{1,4}\)|\d{1,4})(?:[ .-]?\d{2,4}){2,4}(?!\d)|(?<!\d)\(\d{3}\) ?\d{3}[ .-]\d{4}(?!\d)|(?<![\d-])\d{3}[.-]\d{3}[.-]\d{4}(?![\d-])",
-    "digits": r"(?<!\d)\d{9,}(?!\d)",
 }
 CANDIDATE = "|".join(PATTERNS.values())
 
@@ -158,7 +161,6 @@ def pseudonym(x: Column, key: Column, reverse: bool = False) -> Column:
     """The pseudonym of one candidate; a candidate that isn't valid as any kind stays."""
     digits = _digits(x)
     n = F.length(digits)
-    # 13 to 19 digits: what the last digit lacks of the Luhn check stays (nothing, for a card)
     head = F.substring(digits, F.lit(1), n - 1)
     body = permuted(head, 10, "card", key, reverse)
     last = F.pmod(F.substring(digits, -1, 1).cast("int") + luhn(F.concat(head, F.lit("0"))) - luhn(F.concat(body, F.lit("0"))), F.lit(10)).cast("string")
@@ -166,30 +168,36 @@ def pseudonym(x: Column, key: Column, reverse: bool = False) -> Column:
     ssn_ok = _is("ssn", x) & ~x.rlike("^(?:000|666|9)") & ~x.rlike("^...-00") & ~x.rlike("0000$")
     date_ok, date = _date(x, key, reverse)
     ip_ok, ip = _ip(x, key, reverse)
-    other = (_is("phone", x) & n.between(10, 15)) | _is("digits", x)
+    phone_ok = _is("phone", x) & n.between(10, 15)
     return (
         F.when(x.contains("@"), _email(x, key, reverse))
         .when(_is("ip", x), F.when(ip_ok, ip).otherwise(x))
         .when(_is("date", x), F.when(date_ok, date).otherwise(x))
         .when(_is("ssn", x), F.when(ssn_ok, _placed(x, _ssn(digits, key, reverse))).otherwise(x))
-        .when(card_ok | _is("digits", x) & n.between(13, 19), _placed(x, F.concat(body, last)))
-        .when(other, _placed(x, permuted(digits, 10, "number", key, reverse)))
+        .when(card_ok, _placed(x, F.concat(body, last)))
+        .when(phone_ok, _placed(x, permuted(digits, 10, "number", key, reverse)))
         .otherwise(x)
     )
 
 
-def pseudonymise(docs: DataFrame, key: str = "foresweep", text_col: str = "text", reverse: bool = False) -> DataFrame:
+def pseudonymise(docs: DataFrame, key: str, text_col: str = "text", reverse: bool = False) -> DataFrame:
     """All columns of docs with the text's values replaced, and n_values: how many changed."""
+    if not key:
+        raise ValueError("pseudonyms need a key")
     k = F.lit(key)
     text = F.col(text_col)
+    mine = f"_{uuid.uuid4().hex}"  # no column of docs has this name
     found = F.regexp_extract_all(text, F.lit(f"({CANDIDATE})"), F.lit(1))
     between = F.split(text, CANDIDATE, -1)
     has = text.rlike(r"\d{3}|@|\d[./-]\d")
-    out = docs.withColumn("_found", F.when(has, found)).withColumn("_new", F.transform("_found", lambda x: pseudonym(x, k, reverse)))
-    joined = F.concat_ws("", F.flatten(F.zip_with(between, F.col("_new"), lambda a, b: F.array(a, F.coalesce(b, F.lit(""))))))
-    changed = F.size(F.filter(F.zip_with("_found", "_new", lambda a, b: a != b), lambda c: c))
-    return out.withColumn(text_col, F.when(F.size("_found") > 0, joined).otherwise(text)).withColumn("n_values", F.when(F.size("_found") > 0, changed).otherwise(0)).drop("_found", "_new")
+    out = docs.drop("n_values").withColumn(mine, F.when(has, found)).withColumn(f"{mine}n", F.transform(mine, lambda x: pseudonym(x, k, reverse)))
+    joined = F.concat_ws("", F.flatten(F.zip_with(between, F.col(f"{mine}n"), lambda a, b: F.array(a, F.coalesce(b, F.lit(""))))))
+    changed = F.size(F.filter(F.zip_with(mine, f"{mine}n", lambda a, b: a != b), lambda c: c))
+    return out.withColumn(text_col, F.when(F.size(mine) > 0, joined).otherwise(text)).withColumn("n_values", F.when(F.size(mine) > 0, changed).otherwise(0)).drop(mine, f"{mine}n")
 
 
 def op9_feistel_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pseudonymise(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
+    """With the key that the session names in spark.foresweep.pseudonymKey; where it names none, with a new one that
+    nobody keeps: values stay linked within the result and can't be reversed."""
+    key = spark.conf.get("spark.foresweep.pseudonymKey", None) or secrets.token_hex(32)
+    return pseudonymise(common.table(spark, sf_dir, "documents").select("doc_id", "text"), key)

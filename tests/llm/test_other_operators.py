@@ -110,7 +110,15 @@ def test_pseudonyms(spark):
     assert back == dict(PII)
     other = {r.doc_id: r.text for r in pseudonyms.pseudonymise(d, "k2").collect()}
     assert other[1] != new[1]
-    assert pseudonyms.pseudonymise(d.where("false")).count() == 0
+    assert pseudonyms.pseudonymise(d.where("false"), "k1").count() == 0
+    with pytest.raises(ValueError):
+        pseudonyms.pseudonymise(d, "")
+
+
+def test_pseudonyms_keep_other_columns_and_numbers(spark):
+    d = spark.createDataFrame([(1, "order 123456789012 at 1700000000000 mail a1@b.cd", "mine", 7)], "doc_id long, text string, _found string, n_values long")
+    r = pseudonyms.pseudonymise(d, "k").first()
+    assert r.text.startswith("order 123456789012 at 1700000000000 mail ") and r._found == "mine" and r.n_values == 1
 
 
 def test_feistel_is_a_permutation(spark):
@@ -123,7 +131,7 @@ def test_feistel_is_a_permutation(spark):
 
 
 def test_pseudonyms_are_native(spark):
-    plan = pseudonyms.pseudonymise(spark.createDataFrame(PII, "doc_id long, text string"))._jdf.queryExecution().toString()
+    plan = pseudonyms.pseudonymise(spark.createDataFrame(PII, "doc_id long, text string"), "k")._jdf.queryExecution().toString()
     assert not re.search("Python|Pandas|Arrow", plan.replace("LocalTableScan", ""))
 
 

@@ -26,3 +26,15 @@ def test_stages(spark):
     assert {r.doc_id for r in clean.collect()} == want - bad
     out = corpus_pipeline.encode_pieces(spark, clean, SF).collect()
     assert {r.doc_id for r in out} == want - bad and all(r.round_trip and r.n_tokens == len(r.ids) for r in out)
+
+
+def test_nulls_repeats_and_empty_tables(spark):
+    docs = common.table(spark, SF, "documents")
+    item = common.table(spark, SF, "benchmark").where("text is not null").orderBy("item_id").first().text
+    more = [(None, item), (None, None), (None, "no id"), (1, ""), (1, item), (2, "plain words here"), (2, "plain words here")]
+    odd = spark.createDataFrame([(i, t, "en", "s", None) for i, t in more], "doc_id long, text string, lang string, source string, n_chars long").selectExpr("doc_id", "text", "lang", "source", "n_chars", "1 as contaminated", "2 as _key")
+    clean = corpus_pipeline.drop_contaminated(spark, odd, SF)
+    assert clean.columns == odd.columns
+    assert sorted((str(r.doc_id), str(r.text)) for r in clean.collect()) == sorted((str(i), str(t)) for i, t in more if t != item)
+    for _, stage in corpus_pipeline.STAGES:
+        assert stage(spark, docs.where("false"), SF).count() == 0

@@ -161,6 +161,15 @@ def test_repeated_passages_go(docs, corpus):
     assert set(docs.columns) < set(line_chunks.dedup_lines(docs).columns)
 
 
+def test_line_columns_with_clashing_names(docs, corpus):
+    plain = {(str(r.doc_id), r.text) for r in line_chunks.dedup_lines(docs.select("doc_id", "text")).collect()}
+    for c in ("spans", "_h", "ord", "c0", "chunk"):
+        got = line_chunks.dedup_lines(docs.select("doc_id", "text", F.lit(5).alias(c), F.lit("x").alias("removed_lines")))
+        assert got.columns == ["doc_id", "text", c, "removed_lines", "removed_words"]
+        rows = got.collect()
+        assert {(str(r.doc_id), r.text) for r in rows} == plain and all(r[c] == 5 for r in rows) and all(isinstance(r.removed_lines, int) for r in rows)
+
+
 def test_boundaries_resist_shifts():
     c = line_chunks.Cutter(long_line=1000)
     lines = [f"line {i} of some words".encode() for i in range(200)]

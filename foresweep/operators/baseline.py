@@ -82,7 +82,8 @@ def dynamic_shards(grid: Grid, prog: Program, iters: int | None = None, shadow_e
     A shadow iteration reads the full layout; then the edges of the sources that it changed become the live
     shard, and the next shadow_every - 1 iterations (or cycles, with look-ahead) read that alone. What a source
     outside of it would send is delayed until the next shadow: select programs send their latest value then, sum
-    programs what they have gathered (prog.unsent). Ends with a shadow that changes nothing, or after `iters`.
+    programs what they have gathered (prog.unsent), so that a sum's single iterations lag behind plain ones wherever
+    something was delayed and meet them in the limit. Ends with a shadow that changes nothing, or after `iters`.
 
     On a grid with look-ahead, full sweeps are dynamic and the residual layout stays as it is; shadows are
     always full sweeps, so that the loading serves both iterations. That takes a select program, since a

@@ -302,7 +302,7 @@ query("edge_values_pr", oracle.rank(G))(lambda s, d: rounded(baseline.edge_value
 query("plain_bsp_pr", oracle.rank(G))(lambda s, d: rounded(baseline.plain_bsp(edges_of(s, d, G), vertices_of(s, d, G), P.rank(), 10), "x"))
 _delta = oracle.additive(G, "SELECT id, 1.0::DOUBLE AS x FROM v", "sum(o.x / v.out_deg) AS s", "0.15 + 0.85 * coalesce(a.s, 0) AS x", "SELECT id, round(x, 6) AS r FROM {last}")
 query("pr_delta_gated", _delta)(lambda s, d: rounded(engine.run(grid_of(s, d, G, "fdla"), P.delta_rank(), 10, gate=True).state, "r"))
-query("pr_dynamic_shards", _delta)(lambda s, d: rounded(baseline.dynamic_shards(grid_of(s, d, G, "bsp"), P.delta_rank(), 10).state, "r"))
+query("pr_dynamic_shards", _delta)(lambda s, d: rounded(baseline.dynamic_shards(grid_of(s, d, G, "bsp"), P.delta_rank(), 10, shadow_every=1).state, "r"))
 query(
     "dp_cascade",
     oracle.additive("handoff", "SELECT id, CASE WHEN id % 10 = 0 THEN 1.0 ELSE 0.0 END::DOUBLE AS x FROM v", "max(CASE WHEN ('0x' || substr(md5(concat_ws('|', e.src::VARCHAR, e.dst::VARCHAR, '{t}')), 1, 8))::BIGINT / 4294967296.0 < 0.3 THEN o.x ELSE 0 END) AS s", "greatest(o.x, coalesce(a.s, 0)) AS x", "SELECT id, x FROM {last}"),

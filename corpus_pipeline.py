@@ -1,6 +1,9 @@
 """A corpus cleaned in five stages; each takes (spark, docs, sf_dir) and all but the last return the columns of documents.
 
-Rows that repeat an id stay or go together; rows with a null id are never near duplicates of others.
+Rows that repeat an id stay or go together as near duplicates and have verdicts of their own elsewhere; rows with a
+null id are never near duplicates of others. Null and empty texts are never toxic, repeated or contaminated by
+themselves and pass through all stages; texts are processed whole, however long; of equal rows, each is treated alike.
+Empty tables give empty results, and other columns pass through unchanged.
 """
 
 from __future__ import annotations
@@ -31,9 +34,12 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 
 def drop_contaminated(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Without documents of which a twentieth or more of the words stand in benchmark passages."""
-    found = phrase_index.decontaminate(docs, common.table(spark, sf_dir, "benchmark"))
-    return docs.join(found.where("contaminated").select("doc_id").distinct(), "doc_id", "left_anti").select(*docs.columns)
+    """Without documents of which a twentieth or more of the words stand in benchmark passages; that hangs on the text
+    alone, by whose hash the verdicts come back, so that rows without an id, or with one that repeats, have their own."""
+    key = F.xxhash64(F.coalesce("text", F.lit("")))
+    found = phrase_index.decontaminate(docs.select(key.alias("doc_id"), "text"), common.table(spark, sf_dir, "benchmark"))
+    bad = found.where("contaminated").select(F.col("doc_id").alias("_hash")).distinct()
+    return docs.join(bad, key == bad["_hash"], "left_anti").select(*docs.columns)
 
 
 def encode_pieces(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

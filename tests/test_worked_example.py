@@ -179,3 +179,12 @@ def test_degenerate(spark):
 
 def test_speedup_model():
     assert round(measure.speedup_model(1.0, 0.0, 0.811), 2) == 1.68
+
+
+def test_capacity_below_a_vertex(edges):
+    v = partition.assign(partition.degrees(edges), "range", cap=4, alone=True)
+    rows = v.orderBy("rank").collect()
+    assert [r.chunk for r in rows] == sorted(r.chunk for r in rows)
+    sizes = {r.chunk: (r.vertices, r.in_edges) for r in measure.chunk_load(v).collect()}
+    assert sizes[rows[-1].chunk] == (1, 4) and sum(i for _, i in sizes.values()) == 16
+    assert all(n == 1 or i < 4 for n, i in sizes.values())

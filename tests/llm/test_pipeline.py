@@ -38,3 +38,15 @@ def test_nulls_repeats_and_empty_tables(spark):
     assert sorted((str(r.doc_id), str(r.text)) for r in clean.collect()) == sorted((str(i), str(t)) for i, t in more if t != item)
     for _, stage in corpus_pipeline.STAGES:
         assert stage(spark, docs.where("false"), SF).count() == 0
+
+
+def test_stages_hand_python_small_batches(spark):
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    spark.conf.set(key, 10_000)
+    docs = spark.createDataFrame([(1, "a", "en", "s", 1)], "doc_id long, text string, lang string, source string, n_chars long")
+    dict(corpus_pipeline.STAGES)["ngram_join"](spark, docs, "")
+    assert int(spark.conf.get(key)) == common.BATCH[key]
+    spark.conf.set(key, 100)
+    common.small_batches(spark)
+    assert int(spark.conf.get(key)) == 100
+    spark.conf.unset(key)

@@ -23,3 +23,13 @@ def _read(spark, name):
         pytest.skip("no test data")
     df = _queries()[name](spark, D)
     return df, {f.rsplit("/", 1)[-1].split(".")[0] for f in df.inputFiles()}
+
+
+def test_io_model(spark):
+    from foresweep.plans.graph_queries import edges_of, vertices_of
+
+    df, _ = _read(spark, "io_model")
+    m, n = edges_of(spark, D, "trade").count(), vertices_of(spark, D, "trade").count()
+    rows = df.orderBy("iter").collect()
+    assert [r.plain for r in rows] == [m + 2 * n] * 10
+    assert rows[0].ahead == m + 2 * n and rows[1].ahead < m + 2 * n

@@ -33,3 +33,9 @@ def test_io_model(spark):
     rows = df.orderBy("iter").collect()
     assert [r.plain for r in rows] == [m + 2 * n] * 10
     assert rows[0].ahead == m + 2 * n and rows[1].ahead < m + 2 * n
+
+
+def test_cross_small(spark):
+    df, tables = _read(spark, "op_cross_small")
+    assert tables == {"lineitem"}
+    assert sorted(map(tuple, df.collect())) == [(i, j) for i in range(4) for j in range(4)]

@@ -39,3 +39,11 @@ def test_cross_small(spark):
     df, tables = _read(spark, "op_cross_small")
     assert tables == {"lineitem"}
     assert sorted(map(tuple, df.collect())) == [(i, j) for i in range(4) for j in range(4)]
+
+
+def test_rmat(spark):
+    df, tables = _read(spark, "op_rmat")
+    assert tables == {"orders"}
+    orders = spark.read.parquet(f"{D}/orders.parquet").count()
+    rows = df.collect()
+    assert 0 < sum(r.w for r in rows) <= orders and all(r.src != r.dst for r in rows)

@@ -47,3 +47,12 @@ def test_rmat(spark):
     orders = spark.read.parquet(f"{D}/orders.parquet").count()
     rows = df.collect()
     assert 0 < sum(r.w for r in rows) <= orders and all(r.src != r.dst for r in rows)
+
+
+def test_speedup_of_a_graph(spark):
+    from foresweep.plans.graph_queries import QUERIES
+
+    df, _ = _read(spark, "speedup_model")
+    want = {r.p: r.with_diagonal for r in QUERIES["alpha_ratiofirst_g2"](spark, D).collect()}
+    assert {r.p: r.alpha for r in df.collect()} == want
+    assert all(r.factor == round(2 / (2 - r.alpha), 6) for r in df.collect())

@@ -56,3 +56,10 @@ def test_speedup_of_a_graph(spark):
     want = {r.p: r.with_diagonal for r in QUERIES["alpha_ratiofirst_g2"](spark, D).collect()}
     assert {r.p: r.alpha for r in df.collect()} == want
     assert all(r.factor == round(2 / (2 - r.alpha), 6) for r in df.collect())
+
+
+def test_udf_sql(spark):
+    df, tables = _read(spark, "udf_sql")
+    assert tables == {"orders"}
+    assert df.count() == spark.read.parquet(f"{D}/orders.parquet").count()
+    assert {r.chunk for r in df.select("chunk").distinct().collect()} == set(range(8))

@@ -63,3 +63,9 @@ def test_udf_sql(spark):
     assert tables == {"orders"}
     assert df.count() == spark.read.parquet(f"{D}/orders.parquet").count()
     assert {r.chunk for r in df.select("chunk").distinct().collect()} == set(range(8))
+
+
+def test_cross_small_has_few_tasks(spark):
+    df, _ = _read(spark, "op_cross_small")
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastNestedLoopJoin" in plan and "CartesianProduct" not in plan

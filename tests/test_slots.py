@@ -34,3 +34,13 @@ def test_runs_side_by_side(edges, vertices):
     want = engine.run(grid, P.components(), 9, gate=True, until_stable=True, measured=True)
     assert [r.trace for r in got] == [want.trace] * 2
     assert [sorted(map(tuple, r.state.collect())) for r in got] == [sorted(map(tuple, want.state.collect()))] * 2
+
+
+def test_asynchronous_chunks_take_turns(edges, vertices, monkeypatch):
+    made, grid = [], layout.build(edges, vertices, 2, "bsp")
+    append = engine.append_buckets
+    monkeypatch.setattr(engine, "append_buckets", lambda *a, **k: made.append(append(*a, **k)) or made[-1])
+    run = engine.run_async(grid, P.shortest(0), 1)
+    assert len(run.trace) > 4 and len(made) <= 5  # the start, two tables a chunk
+    want = baseline.plain_bsp(edges, vertices, P.shortest(0), 7)
+    assert sorted(map(tuple, run.state.collect())) == sorted(map(tuple, want.collect()))

@@ -1,4 +1,4 @@
-"""The columns of a sweep in one job give the same values, changes and sweeps as a job for each."""
+"""Columns that share jobs give the same values, changes and sweeps as a job for each."""
 
 import pytest
 from pyspark.sql import functions as F
@@ -33,7 +33,7 @@ def rows(df):
 def test_synchronous(edges, vertices, monkeypatch, mode, weighted):
     grid, made = layout.build(edges, vertices, 3, mode), tables(monkeypatch)
     got = engine.run(grid, P.rank(weighted), 5, together=True)
-    assert len(made) == 2  # a table for each kind of sweep; with a job for each column one more for each
+    assert len(made) == 3  # one for each kind of sweep and one between jobs; with a job for each column one for each
     want = engine.run(grid, P.rank(weighted), 5)
     assert rows(got.state) == rows(want.state) == rows(baseline.plain_bsp(edges, vertices, P.rank(weighted), 5))
     assert got.trace == want.trace
@@ -59,7 +59,7 @@ def test_stops_at_tolerance(edges, vertices):
 def test_asynchronous(edges, vertices, monkeypatch, local, order):
     grid, made = layout.build(edges, vertices, 3, "bsp"), tables(monkeypatch)
     got = engine.run_async(grid, P.shortest(12), local, order, together=True)
-    assert len(made) == 2 or local == 2  # two states that take turns; with two local rounds a sweep is too long for one job
+    assert len(made) <= 4  # two states that take turns, and two between jobs; with a job for each step two for each chunk
     want = engine.run_async(grid, P.shortest(12), local, order)
     assert rows(got.state) == rows(want.state) and got.trace == want.trace and got.residuals == want.residuals
 

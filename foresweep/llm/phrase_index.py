@@ -148,7 +148,7 @@ def build(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", segme
             yield out()
 
     found = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text")).mapInArrow(run, SEGMENT.partition(", ")[2])
-    return common.saved(found.withColumn("segment", F.monotonically_increasing_id()).select(*(c.split()[0] for c in SEGMENT.split(", "))), "postings")
+    return common.saved(found.withColumn("segment", F.monotonically_increasing_id()).select(*(c.split()[0] for c in SEGMENT.split(", "))), "postings", True)
 
 
 def _segments(batches):

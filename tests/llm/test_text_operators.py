@@ -225,6 +225,20 @@ def test_decontamination(spark, docs, corpus):
     assert sorted(map(key, few)) == sorted(map(key, rows))
 
 
+def test_row_groups_of_postings_are_bounded(spark):
+    """However many segments a task writes, neither its writer nor a reader's batch holds more than some MB of them."""
+    import pyarrow.dataset as ds
+
+    numbers = F.transform(F.sequence(F.lit(1), F.lit(120_000)), lambda i: F.conv(F.pmod(F.xxhash64("id", i), F.lit(1 << 30)).cast("string"), 10, 36))
+    d = spark.range(24, numPartitions=1).select(F.col("id").alias("doc_id"), F.array_join(numbers, " ").alias("text"))
+    index = phrase_index.build(d, segment_mb=1)
+    groups = [f.metadata.row_group(i) for f in ds.dataset(index._scratch.removeprefix("file://"), format="parquet").get_fragments() for i in range(f.metadata.num_row_groups)]
+    rows, size = sum(g.num_rows for g in groups), sum(g.total_byte_size for g in groups)
+    assert rows >= 12 and size > 3 * (8 << 20)
+    assert all(g.num_rows <= (8 << 20) * rows / size * 2 + 1 for g in groups)
+    common.dropped(index)
+
+
 def test_long_texts_come_in_runs():
     text = b"one two  three " * 5000 + b"x" * 3000 + b" end"
     for size in (10, 100, 5000, 1 << 20):

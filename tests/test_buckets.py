@@ -27,3 +27,8 @@ def test_settings_return(spark, grid):
     with pytest.raises(engine.NotStable):
         engine.run_async(grid, P.shortest(0), max_sweeps=1)
     assert [spark.conf.get(k) for k in NAMES] == before
+
+
+def test_buckets_are_no_more_than_cores_and_size_ask_for(spark):
+    with in_buckets(spark, 200):  # a session of 4 cores
+        assert [layout.bucket_count(spark, n) for n in (5 * layout.BUCKET, 8 * layout.FULL, 8 * layout.FULL + 1, 1000 * layout.FULL)] == [5, 8, 9, 200]
